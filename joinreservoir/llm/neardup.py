@@ -7,8 +7,9 @@ group of one collection agrees: with the defaults a pair at 0.85 is missed with
 
 Equal shingle sets are one class from the start and only one representative of each is indexed. In each bucket
 all members are first compared with the smallest one; then, once components are known, those members that are
-still in different components are compared with each other. So a large group of near copies costs a number of
-comparisons in proportion to its size, and no pair of texts that share a key is left out.
+still in different components are compared with each other, but for pairs that can't be similar enough: only
+shingles that another open text has too can be common to two texts, and their number bounds the similarity. So a
+large group of near copies costs a number of comparisons in proportion to its size, and no link is left out.
 
 Words are runs without ASCII white space, A-Z lower-cased. A text with fewer words than a shingle is one
 shingle; a null, empty or blank one has none and is linked with nothing. Rows that share a doc_id are one
@@ -80,11 +81,14 @@ def with_ids(docs: DataFrame, ids: DataFrame, how: str) -> DataFrame:
     return docs.join(F.broadcast(ids) if few else ids, docs["doc_id"] == ids["id"], how)
 
 
-def confirm(docs: DataFrame, pairs: DataFrame, k: int, percent: int) -> DataFrame:
-    """The pairs (x, y) whose sets have 100 * intersection >= percent * union."""
-    ids = cut(pairs.select(F.explode(F.array("x", "y")).alias("id")).distinct())
+def fetch_sets(docs: DataFrame, ids: DataFrame, k: int) -> DataFrame:
+    """The shingle sets (id, items) of the documents in ids (id)."""
     rows = with_ids(docs.select("doc_id", "text"), ids, "left_semi")
-    sets = cut(rows.mapInArrow(lambda it: _sets(it, k), "id long, items array<long>"))
+    return cut(rows.mapInArrow(lambda it: _sets(it, k), "id long, items array<long>"))
+
+
+def confirm(sets: DataFrame, pairs: DataFrame, percent: int) -> DataFrame:
+    """The pairs (x, y) whose sets have 100 * intersection >= percent * union."""
     left = sets.select(F.col("id").alias("x"), F.col("items").alias("p"))
     right = sets.select(F.col("id").alias("y"), F.col("items").alias("q"))
     n, m = F.size("p"), F.size("q")
@@ -130,22 +134,29 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 85) -> DataFrame
     keyed = reps.select("rep", F.posexplode(keys).alias("t", "key"))
     hubs = keyed.groupBy("key").agg(F.min("rep").alias("hub"), F.count(F.lit(1)).alias("members")).where("members > 1")
     members = cut(keyed.join(hubs, "key").where("rep <> hub"))
-    links = confirm(docs, members.select(F.col("hub").alias("x"), F.col("rep").alias("y")).distinct(), k, percent)
+    pairs = cut(members.select(F.col("hub").alias("x"), F.col("rep").alias("y")).distinct())
+    sets = fetch_sets(docs, cut(pairs.select(F.explode(F.array("x", "y")).alias("id")).distinct()), k)
+    links = confirm(sets, pairs, percent)
     roots = components(links)
 
     # members of a bucket that its smallest one did not bring together
     open_members = members.where("members > 2").join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("key", "t", "rep", F.coalesce("root", "rep").alias("root"))
     apart = open_members.groupBy("key").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high").select("key")
     rest = cut(open_members.join(apart, "key"))
-    rest = cut(rest.join(reps.select("rep", "n", "a", "b"), "rep"))
-    other = rest.select("key", *(F.col(c).alias(f"{c}_2") for c in ("rep", "root", "n", "a", "b")))
+    # of their shingles, how many another one of them has too
+    items = sets.join(rest.select(F.col("rep").alias("id")).distinct(), "id", "left_semi").select("id", F.explode("items").alias("item"))
+    shared = items.groupBy("item").agg(F.count(F.lit(1)).alias("texts")).where("texts > 1").select("item")
+    shared = items.join(shared, "item").groupBy("id").agg(F.count(F.lit(1)).alias("c")).withColumnRenamed("id", "rep")
+    rest = rest.join(reps.select("rep", "n", "a", "b").join(shared, "rep").where(100 * F.col("c") >= percent * F.col("n")), "rep")
+    rest = cut(rest)
+    other = rest.select("key", *(F.col(c).alias(f"{c}_2") for c in ("rep", "root", "n", "c", "a", "b")))
     meets = lambda p, q: F.array_position(F.zip_with(p, q, lambda u, v: u == v), True) - 1
-    once = (F.col("t") == meets("a", "a_2") * ROOT + meets("b", "b_2"))
-    close = 100 * F.least("n", "n_2") >= percent * F.greatest("n", "n_2")
-    more = rest.join(other, "key").where((F.col("root") < F.col("root_2")) & close & once).select(F.col("rep").alias("x"), F.col("rep_2").alias("y"))
-    more = cut(more.distinct())
+    once = F.col("t") == meets("a", "a_2") * ROOT + meets("b", "b_2")
+    most = F.least("c", "c_2")
+    possible = 100 * most >= percent * (F.col("n") + F.col("n_2") - most)
+    more = cut(rest.join(other, "key").where((F.col("root") < F.col("root_2")) & possible & once).select(F.col("rep").alias("x"), F.col("rep_2").alias("y")).distinct())
     if not more.isEmpty():
-        found = confirm(docs, more, k, percent)
+        found = confirm(sets, more, percent)
         if not found.isEmpty():
             roots = components(links.union(found))
 
