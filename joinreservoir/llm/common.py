@@ -8,6 +8,7 @@ import zipfile
 from pathlib import Path
 
 import numpy as np
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -64,6 +65,18 @@ def slices(texts: list[str], size: int = 1 << 20):
         i = j
 
 
+def portions(batches, size: int = 1 << 19):
+    """Record batches cut so that each has about size bytes of text, or one row: what a worker holds at once is bounded."""
+    for b in batches:
+        n = np.asarray(pc.fill_null(pc.binary_length(b.column("text")), 0).to_numpy(zero_copy_only=False), np.int64)
+        end = np.cumsum(n)
+        i = 0
+        while i < len(n):
+            j = max(i + 1, int(np.searchsorted(end, end[i] - n[i] + size, side="right")))
+            yield b.slice(i, j - i)
+            i = j
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A bijective scrambling of 64-bit numbers (multiply and shift rounds)."""
     x = x ^ (x >> np.uint64(33))

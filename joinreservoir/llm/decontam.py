@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, cut, ship, shingles, slices
+from .common import Words, cut, portions, ship, shingles, slices
 from .licenses import KEEP
 
 SHINGLE, BITS, BLOCKS, RADIUS = 5, 64, 8, 20
@@ -152,7 +152,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: float = 0.8) -> D
 
         def find(batches, sent=sent, token=token):
             items = _items(token, sent)
-            for b in batches:
+            for b in portions(batches):
                 texts = [(t or "").lower() for t in b.column("text").to_pylist()]
                 rows, found = [], []
                 for lo, hi in slices(texts):

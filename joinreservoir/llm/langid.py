@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import remainder, ship
+from .common import portions, remainder, ship
 
 RANKS = 300
 #: Learning takes about this many labelled rows a language (a hash under a bound) and characters a row; of 10,000 languages at most.
@@ -112,7 +112,7 @@ def identify(docs: DataFrame, profiles: Profiles | None = None, fold: int = 4, h
 
     def predict(batches):
         model = sent.value
-        for b in batches:
+        for b in portions(batches):
             out = [model(t) for t in b.column("text").to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("held_out"), pa.array([x[0] for x in out], pa.string()), pa.array([x[1] for x in out], pa.float64())], ["doc_id", "held_out", "lang_pred", "score"])
 

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, ship, shingles, slices
+from .common import Words, portions, ship, shingles, slices
 
 GRAM, WINDOW, BAND = 3, 2, 6
 LEAST_COVERAGE = 0.8
@@ -168,7 +168,7 @@ def scan_licenses(docs: DataFrame, templates: dict[str, str] | None = None, leas
 
     def find(batches):
         index = index_of(fixed)
-        for b in batches:
+        for b in portions(batches):
             m = scan(b.column("text").to_pylist(), index, least)
             yield pa.RecordBatch.from_arrays(
                 [b.column("doc_id").take(pa.array([x[0] for x in m], pa.int64())), pa.array([index.names[x[1]] for x in m], pa.string()), pa.array([x[2] for x in m], pa.float64()), *(pa.array([x[i] for x in m], pa.int64()) for i in (3, 4, 5))],

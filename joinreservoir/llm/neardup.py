@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, cut, mix, ship, shingles, slices
+from .common import Words, cut, mix, portions, ship, shingles, slices
 
 ROOT, HALF = 10, 2
 #: Ids up to this number are broadcast (8 MB); more are joined by a shuffle.
@@ -47,7 +47,7 @@ def text_sets(texts: list[str | None], k: int) -> list[np.ndarray]:
 
 def _sign(batches, k: int):
     mask, odd = _masks()
-    for b in batches:
+    for b in portions(batches):
         sets = text_sets(b.column("text").to_pylist(), k)
         size = np.fromiter(map(len, sets), np.int64, len(sets))
         full = np.flatnonzero(size)
@@ -68,7 +68,7 @@ def _sign(batches, k: int):
 
 
 def _sets(batches, k: int):
-    for b in batches:
+    for b in portions(batches):
         sets = text_sets(b.column("text").to_pylist(), k)
         ends = np.concatenate(([0], np.cumsum([len(s) for s in sets])))
         flat = np.concatenate(sets) if sets else np.zeros(0, np.uint64)

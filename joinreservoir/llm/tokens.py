@@ -25,7 +25,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ship, slices
+from .common import portions, ship, slices
 
 CHUNK = 64
 #: The count transducer is compiled anew between batches when it has more states than this (about 0.3 kB each).
@@ -334,7 +334,7 @@ def token_counts(docs: DataFrame, path: str, limit: int = 512) -> DataFrame:
 
     def count(batches):
         tokens = counter(path)
-        for b in batches:
+        for b in portions(batches):
             n = tokens(b.column("text").to_pylist())
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("n_bytes"), pa.array(n)], ["doc_id", "n_bytes", "n_tokens"])
 

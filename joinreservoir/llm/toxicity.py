@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, mix, remainder, ship, slices
+from .common import Words, mix, portions, remainder, ship, slices
 from .licenses import KEEP
 
 SPAN, STEP = 32, 24
@@ -233,7 +233,7 @@ def score(docs: DataFrame, network: Network | None, fold: int = 3, held_out: int
 
     def run(batches):
         model = sent.value
-        for b in batches:
+        for b in portions(batches):
             s = model.scores(b.column("text").to_pylist()) if model else np.zeros(b.num_rows)
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("held_out"), pa.array(s, pa.float64()), pa.array((s >= least).astype(np.int32))], ["doc_id", "held_out", "score", "predicted"])
 
@@ -249,7 +249,7 @@ def without_toxic(docs: DataFrame, network: Network | None, least: float = 0.7)
 
     def run(batches):
         model = sent.value
-        for b in batches:
+        for b in portions(batches):
             s = model.scores(b.column("text").to_pylist()) if model else np.zeros(b.num_rows)
             yield b.filter(pa.array(s < least))
 
