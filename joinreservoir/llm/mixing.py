@@ -24,7 +24,7 @@ from .common import SPACE, cut
 LEVELS = ("domain", "lang", "source")
 #: Leaves are budgeted on the driver: a tree with more of them than this is refused.
 MOST_LEAVES = 200_000
-ROWS_A_RANGE = 2_000
+ROWS_A_RANGE = 500
 
 
 def default_domain() -> Column:
