@@ -5,9 +5,10 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
-@F.pandas_udf("array<long>")
+@F.pandas_udf(T.ArrayType(T.LongType()))
 def digits(number: pd.Series, bases: pd.Series) -> pd.Series:
     """The mixed-radix digits of each number, the first base's digit first."""
 
@@ -31,7 +32,7 @@ def grouped_reservoir(df: DataFrame, keys: list[str], m: int, seed: int) -> Data
     return last.select(*df.columns)
 
 
-@F.udtf(returnType="pos: bigint, l: bigint")
+@F.udtf(returnType=T.StructType([T.StructField("pos", T.LongType()), T.StructField("l", T.LongType())]))
 class Positions:
     """positions(n, w, seed): n random numbers below w."""
 

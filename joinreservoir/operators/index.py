@@ -55,8 +55,15 @@ class JoinIndex:
 
     # weights without access by number
 
-    def sent(self, c: str, p: str) -> DataFrame:
-        """p's edge columns and `total`: what c sends to each vertex of p (equality), or to each that has partners."""
+    def sent(self, c: str, p: str, frame: DataFrame | None = None) -> DataFrame:
+        """p's edge columns and `total`: what c sends to each vertex of p (equality), or to each that has partners.
+
+        frame: rows of p that may have vertices of their own; only comparisons look at p's vertices.
+        """
+        if frame is not None and self.spec.edge(c, p).ranged is not None:
+            edge = self.spec.edge(c, p)
+            rows = self.weighted(c, p).dropna(subset=edge.columns(c)).groupBy(*edge.columns(c)).agg(F.sum("w").cast(self.kind).alias("w"))
+            return self.between(rows, c, p, frame).select(*edge.columns(p), "total")
         if (c, p) not in self.sums:
             edge = self.spec.edge(c, p)
             own, theirs = edge.columns(c), edge.columns(p)
@@ -75,7 +82,7 @@ class JoinIndex:
         w = []
         for k in self.spec.neighbours(c):
             if k != p:
-                rows = rows.join(self.sent(k, c).withColumnRenamed("total", f"t_{k}"), self.spec.edge(c, k).columns(c))
+                rows = rows.join(self.sent(k, c, frame).withColumnRenamed("total", f"t_{k}"), self.spec.edge(c, k).columns(c))
                 w.append(F.col(f"t_{k}"))
         return rows.withColumn("w", reduce(lambda a, b: a * b, w).cast(self.kind) if w else F.lit(1).cast(self.kind))
 
@@ -84,12 +91,12 @@ class JoinIndex:
         row = self.weighted(root or next(iter(self.spec.tables)), None).agg(F.sum("w")).first()
         return int(row[0] or 0)
 
-    def between(self, points: DataFrame, c: str, p: str) -> DataFrame:
+    def between(self, points: DataFrame, c: str, p: str, frame: DataFrame | None = None) -> DataFrame:
         """p's vertices with start and total in c's order, for an edge with a comparison or band."""
         edge = self.spec.edge(c, p)
         own, theirs = edge.columns(c), edge.columns(p)
         _, op, _ = edge.ranged.seen_from(p)
-        v = row_number(vertices(self.frames[p], theirs).drop("n_tuples"), out="ask")
+        v = row_number(vertices(self.frames[p] if frame is None else frame, theirs).drop("n_tuples"), out="ask")
         value, width = F.col(theirs[-1]), edge.ranged.width
         no = F.lit(None)
         low, high = {
@@ -117,7 +124,7 @@ class JoinIndex:
         w = []
         for k in self.spec.neighbours(c):
             if k != p:
-                m = self.message(k, c).withColumnsRenamed({"total": f"t_{k}", "start": f"s_{k}"})
+                m = self.message(k, c, frame).withColumnsRenamed({"total": f"t_{k}", "start": f"s_{k}"})
                 rows = rows.join(m, self.spec.edge(c, k).columns(c))
                 w.append(F.col(f"t_{k}"))
         rows = rows.withColumn("w", reduce(lambda a, b: a * b, w).cast(self.kind) if w else F.lit(1).cast(self.kind))
@@ -128,8 +135,10 @@ class JoinIndex:
             self.prefixes[c, p] = out
         return out
 
-    def message(self, c: str, p: str) -> DataFrame:
-        """p's edge columns with start and total of its joining rows in c's prefix table."""
+    def message(self, c: str, p: str, frame: DataFrame | None = None) -> DataFrame:
+        """p's edge columns with start and total of its joining rows in c's prefix table. frame: as for sent()."""
+        if frame is not None and self.spec.edge(c, p).ranged is not None:
+            return self.between(self.prefix(c, p).rows.select(*self.spec.edge(c, p).columns(c), "w"), c, p, frame)
         if (c, p) not in self.messages:
             edge, rows = self.spec.edge(c, p), self.prefix(c, p).rows
             own, theirs = edge.columns(c), edge.columns(p)

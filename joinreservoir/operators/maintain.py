@@ -63,8 +63,8 @@ class LiveIndex(JoinIndex):
         further = []
         for q in self.spec.neighbours(p):
             if q != c:
-                rows = self.frames[p].join(change.withColumnRenamed("total", "d"), keys)
-                w = [F.col("d")]
+                rows = self.frames[p].join(change.withColumnRenamed("total", "_d"), keys)
+                w = [F.col("_d")]
                 for k in self.spec.neighbours(p):
                     if k not in (c, q):
                         rows = rows.join(self.sums[k, p].withColumnRenamed("total", f"t_{k}"), self.spec.edge(p, k).columns(p))

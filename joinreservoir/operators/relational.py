@@ -121,9 +121,12 @@ op("agg_having", "SELECT l_partkey, count(*) AS n FROM lineitem GROUP BY l_partk
 
 # windows, order
 
-_c = W.partitionBy("c_nationkey").orderBy("c_acctbal", "c_custkey")
+def _by_nation():
+    return W.partitionBy("c_nationkey").orderBy("c_acctbal", "c_custkey")
+
+
 op("win_rank", "SELECT c_custkey, row_number() OVER w AS rn, rank() OVER w AS rk, ntile(4) OVER w AS q FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey)")(
-    lambda t: t("customer").select("c_custkey", F.row_number().over(_c).cast("long").alias("rn"), F.rank().over(_c).cast("long").alias("rk"), F.ntile(4).over(_c).cast("long").alias("q")))
+    lambda t: t("customer").select("c_custkey", F.row_number().over(_by_nation()).cast("long").alias("rn"), F.rank().over(_by_nation()).cast("long").alias("rk"), F.ntile(4).over(_by_nation()).cast("long").alias("q")))
 op("win_prefix", "SELECT l_suppkey, l_partkey, CAST(sum(n) OVER (PARTITION BY l_suppkey ORDER BY l_partkey) AS BIGINT) AS upto FROM (SELECT l_suppkey, l_partkey, count(*) AS n FROM lineitem GROUP BY ALL)")(
     lambda t: t("lineitem").groupBy("l_suppkey", "l_partkey").agg(F.count(F.lit(1)).alias("n")).select("l_suppkey", "l_partkey", F.sum("n").over(W.partitionBy("l_suppkey").orderBy("l_partkey")).alias("upto")))
 _V = "(SELECT l_partkey, count(*) AS w FROM lineitem GROUP BY ALL)"
@@ -145,9 +148,12 @@ def win_locate(t):
 
 op("win_range_frame", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 299999999 PRECEDING AND 299999999 FOLLOWING) AS near FROM events")(
     lambda t: t("events").select("event_id", "user_id", _micros("ts").alias("us")).select("event_id", F.count(F.lit(1)).over(W.partitionBy("user_id").orderBy("us").rangeBetween(-299_999_999, 299_999_999)).alias("near")))
-_e = W.partitionBy("user_id").orderBy("ts", "event_id")
+def _by_user():
+    return W.partitionBy("user_id").orderBy("ts", "event_id")
+
+
 op("win_offsets", "SELECT event_id, lag(value) OVER w AS before, lead(value) OVER w AS after, first_value(value) OVER w AS first_value FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")(
-    lambda t: t("events").select("event_id", F.lag("value").over(_e).alias("before"), F.lead("value").over(_e).alias("after"), F.first("value").over(_e).alias("first_value")))
+    lambda t: t("events").select("event_id", F.lag("value").over(_by_user()).alias("before"), F.lead("value").over(_by_user()).alias("after"), F.first("value").over(_by_user()).alias("first_value")))
 op("sort_limit_offset", "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 50 OFFSET 10")(lambda t: t("orders").select("o_orderkey", "o_totalprice").orderBy(F.desc("o_totalprice"), "o_orderkey").offset(10).limit(50))
 op("topk_random_key", "SELECT o_orderkey FROM orders ORDER BY md5(CAST(o_orderkey AS VARCHAR)), o_orderkey LIMIT 100")(lambda t: t("orders").select("o_orderkey").orderBy(F.md5(c("o_orderkey").cast("string")), "o_orderkey").limit(100))
 op("topk_group", "SELECT o_custkey, o_orderkey FROM orders QUALIFY row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) <= 2")(

@@ -25,9 +25,9 @@ class ForeignKey:
 
 def verify(spec: QuerySpec, fk: ForeignKey) -> dict[str, int]:
     """How many keys repeat, and how many referring rows have no partner."""
-    keys = spec.tables[fk.parent].select(F.col(fk.key).alias("k"))
-    repeated = keys.groupBy("k").count().where("count > 1").count()
-    orphans = spec.tables[fk.child].where(F.col(fk.column).isNotNull()).join(keys, F.col(fk.column) == F.col("k"), "left_anti").count()
+    keys = spec.tables[fk.parent].select(F.col(fk.key).alias("_fk_key"))
+    repeated = keys.groupBy("_fk_key").count().where("count > 1").count()
+    orphans = spec.tables[fk.child].where(F.col(fk.column).isNotNull()).join(keys, F.col(fk.column) == F.col("_fk_key"), "left_anti").count()
     return {"repeated": repeated, "orphans": orphans}
 
 
