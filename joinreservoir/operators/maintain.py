@@ -26,12 +26,17 @@ from .prefix import cut
 from .reservoir import reservoir
 
 
+#: Changes of a table that are kept beside it before they are written into it.
+COMPACT_AFTER = 8
+
+
 class LiveIndex(JoinIndex):
     """A join index whose messages follow signed changes of the tables. Queries with comparisons rebuild them instead."""
 
     def __init__(self, spec: QuerySpec, kind: str = "long"):
         super().__init__(spec, kind)
         self.counters: Counter = Counter()
+        self.pending: Counter = Counter()
         self.incremental = all(e.ranged is None for e in spec.edges)
         if self.incremental:
             for m, df in self.all_messages().items():
@@ -52,9 +57,13 @@ class LiveIndex(JoinIndex):
                 self._tell(alias, p, cut(d.select(*(F.col(a).alias(b) for a, b in zip(own, theirs, strict=True)), "total")))
         columns = self.frames[alias].columns
         if sign > 0:
-            self.frames[alias] = cut(self.frames[alias].unionByName(rows.select(*columns)))
+            self.frames[alias] = self.frames[alias].unionByName(rows.select(*columns))
         else:
-            self.frames[alias] = cut(self.frames[alias].join(rows.select("rid"), "rid", "left_anti").select(*columns))
+            self.frames[alias] = self.frames[alias].join(rows.select("rid"), "rid", "left_anti").select(*columns)
+        # the tables' changes are read along with them, and folded in from time to time
+        self.pending[alias] += 1
+        if self.pending[alias] >= COMPACT_AFTER:
+            self.frames[alias], self.pending[alias] = cut(self.frames[alias]), 0
         self.forget()
 
     def _tell(self, c: str, p: str, change: DataFrame) -> None:
