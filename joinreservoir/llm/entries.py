@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontam, html_consensus, langid, licenses, mixing, neardup, quality, sharding, tokens, toxicity
+from . import decontam, html_consensus, langid, licenses, mixing, neardup, oracles, quality, sharding, tokens, toxicity
 from .common import table
 
 
@@ -62,4 +62,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op3_quality": oracles.quality(), "op9_near_duplicates": oracles.near_duplicates()}
