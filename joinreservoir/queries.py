@@ -6,13 +6,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .functions.udx import grouped_reservoir
-from .operators import baseline, draw
+from .operators import baseline, draw, estimate
 from .operators.index import JoinIndex, vertices
 from .operators.maintain import JoinSynopsis
 from .operators.prefix import cut
 from .operators.relational import LIBRARY
 from .plans import workloads as wl
 from .plans.fk import contract, verify
+from .plans.parse import from_sql
 from .plans.spec import QuerySpec, SynopsisSpec
 from .sources.tables import table
 from .streaming import jobs
@@ -207,6 +208,47 @@ def symmetric_count(spark: SparkSession, sf_dir: str) -> DataFrame:
     return one_row(spark, new_results=b.insert({"l1": new, "l2": new}))
 
 
+def parsed_size(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """WI with a filter, declared in SQL."""
+    for t in ("supplier", "customer"):
+        table(spark, sf_dir, t).createOrReplaceTempView(f"jr_{t}")
+    spec = from_sql(spark, "SELECT * FROM jr_supplier s, jr_customer c WHERE s.s_acctbal < c.c_acctbal AND c.c_mktsegment = 'BUILDING'")
+    return one_row(spark, join_size=JoinIndex(spec, rids=False).size())
+
+
+def round_trip(kind: str, name: str):
+    """A table written and read again in another format."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        import uuid
+
+        df = table(spark, sf_dir, name)
+        cut(spark.range(1))
+        path = f"{spark.sparkContext.getCheckpointDir()}/trip-{uuid.uuid4().hex}"
+        df.write.format(kind).save(path)
+        return spark.read.schema(df.schema).format(kind).load(path)
+
+    return run
+
+
+def several_numbers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Draws with a random number at each level: how many, and how many are no join results."""
+    index = JoinIndex(wl.WX.spec(spark, sf_dir))
+    rows = index.materialise(draw.walk_multi(index, 500, 11, "l1"))
+    ok = (F.col("o1__o_orderkey") == F.col("l1__l_orderkey")) & (F.col("l1__l_partkey") == F.col("l2__l_partkey")) & (F.col("o2__o_custkey") == F.col("c__c_custkey"))
+    return rows.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(F.when(ok, 0).otherwise(1)), F.lit(0)).cast("long").alias("wrong"))
+
+
+def estimated_sum(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Whether the exact sum of a measure over WX is within six errors of its estimate from 1,000 rows."""
+    s = JoinSynopsis(wl.WX.spec(spark, sf_dir), SynopsisSpec("wor", m=1000))
+    e = estimate.total(s.read(), F.col("l1__l_quantity"), s.size).first()
+    lines = JoinIndex(wl.WX.spec(spark, sf_dir), rids=False)
+    parts = table(spark, sf_dir, "lineitem").groupBy("l_partkey").agg(F.count(F.lit(1)).alias("n"), F.sum("l_quantity").alias("q"))
+    exact = parts.agg(F.sum(F.col("n") * F.col("q"))).first()[0]
+    return one_row(spark, join_size=lines.size(), within=int(abs(e["estimate"] - exact) <= 6 * e["error"]))
+
+
 def queries() -> dict:
     out = {f"we_weights_{a}": example_weights(a) for a in wl.EXAMPLE} | {"we_enumerate": example_enumerate}
     out |= {f"{n}_size": size_of(w) for n, w in wl.ALL.items()}
@@ -216,8 +258,10 @@ def queries() -> dict:
     out |= {"wx_vertices": lambda s, d: vertices(table(s, d, "lineitem"), ["l_orderkey", "l_partkey"]), "wy_root_weights_supplier": root_weights(wl.WY, "s", "s_suppkey"), "wb_event_weights": root_weights(wl.wb(300), "e2", "ts_us"), "wi_supplier_weights": root_weights(wl.WI, "s", "s_acctbal")}
     out |= {"wx_sample_wor": sample_check(SynopsisSpec("wor", m=1000)), "wx_sample_wr": sample_check(SynopsisSpec("wr", m=1000)), "wx_sample_bernoulli": sample_check(SynopsisSpec("bernoulli", p=1e-3))}
     out |= {name: run for name, run, _ in FKS}
+    out |= {"wi_parsed_size": parsed_size, "wx_several_numbers": several_numbers, "wx_estimated_sum": estimated_sum}
+    out |= {f"scan_{k}": round_trip(k, "nation") for k in ("csv", "json", "orc")}
     out |= {name: (lambda s, d, f=f: f(lambda n: table(s, d, n))) for name, (f, _) in LIBRARY.items()}
-    out |= {"st_tumbling": jobs.tumbling, "st_sliding": jobs.sliding, "st_session": jobs.session, "st_dedup": jobs.dedup, "join_stream_static": jobs.stream_static, "join_stream_stream": jobs.stream_stream}
+    out |= {"st_tumbling": jobs.tumbling, "st_sliding": jobs.sliding, "st_session": jobs.session, "st_dedup": jobs.dedup, "st_watermark_late": jobs.late_rows, "st_synopsis_expiry": jobs.synopsis_over_window, "join_stream_static": jobs.stream_static, "join_stream_stream": jobs.stream_stream}
     return out | {"udaf_reservoir": lambda s, d: grouped_reservoir(table(s, d, "events").select("user_id", "event_id"), ["user_id"], 3, 5).groupBy("user_id").agg(F.count(F.lit(1)).alias("n"))}
 
 
@@ -237,11 +281,17 @@ def oracle_sql() -> dict[str, str]:
         out[name] = f"SELECT {a}.{key} AS {key}, count(*) AS w {w.joined()} GROUP BY 1"
     out |= {"wx_sample_wor": "SELECT CAST(1000 AS BIGINT) AS n, CAST(0 AS BIGINT) AS wrong", "wx_sample_wr": "SELECT CAST(1000 AS BIGINT) AS n, CAST(0 AS BIGINT) AS wrong", "wx_sample_bernoulli": "SELECT CAST(0 AS BIGINT) AS wrong, CAST(1 AS BIGINT) AS within"}
     out |= {name: sql for name, _, sql in FKS}
+    out["wi_parsed_size"] = "SELECT count(*) AS join_size FROM supplier, customer WHERE s_acctbal < c_acctbal AND c_mktsegment = 'BUILDING'"
+    out["wx_several_numbers"] = "SELECT CAST(500 AS BIGINT) AS n, CAST(0 AS BIGINT) AS wrong"
+    out["wx_estimated_sum"] = f"SELECT join_size, CAST(1 AS BIGINT) AS within FROM ({wl.WX.size_sql()})"
+    out |= {f"scan_{k}": "SELECT * FROM nation" for k in ("csv", "json", "orc")}
     out |= {name: sql for name, (_, sql) in LIBRARY.items() if sql}
     hour = 3_600_000_000
     out["st_tumbling"] = f"SELECT epoch_us(ts) // {hour} * {hour} AS start_us, event_type, count(*) AS n FROM events GROUP BY ALL"
     out["st_sliding"] = f"SELECT start_us, count(*) AS n FROM (SELECT unnest([epoch_us(ts) // {hour} * {hour}, epoch_us(ts) // {hour} * {hour} - {hour}]) AS start_us FROM events) GROUP BY ALL"
     out["st_session"] = "WITH a AS (SELECT user_id, epoch_us(ts) AS us, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) < 1800000000 THEN 0 ELSE 1 END AS new FROM events), b AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY us) AS g FROM a) SELECT min(us) AS start_us, user_id, count(*) AS n FROM b GROUP BY user_id, g"
+    out["st_watermark_late"] = f"SELECT epoch_us(ts) // {hour} * {hour} AS start_us, count(*) AS n FROM events GROUP BY ALL"
+    out["st_synopsis_expiry"] = "WITH n AS (SELECT user_id, count(*) AS n FROM events WHERE epoch_us(ts) >= (SELECT max(epoch_us(ts)) FROM events) - 21600000000 GROUP BY 1), w AS (SELECT CAST(sum(n * n) AS BIGINT) AS w FROM n) SELECT w AS join_size, least(w, 200) AS sampled, least(w, 200) AS alive FROM w"
     out["st_dedup"] = "SELECT DISTINCT user_id, event_type FROM events"
     out["join_stream_static"] = "SELECT event_id, c_nationkey FROM events JOIN customer ON user_id = c_custkey"
     out["join_stream_stream"] = LIBRARY["op_join_composite"][1]

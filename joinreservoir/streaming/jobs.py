@@ -71,3 +71,46 @@ def stream_stream(spark: SparkSession, sf_dir: str, seconds: int = 300) -> DataF
 def run_synopsis(spark: SparkSession, stream: DataFrame, apply: Callable[[DataFrame, int], None], checkpoint: str) -> None:
     """Feed a maintained synopsis from a stream: apply(batch, batch_id) once for each micro-batch."""
     stream.writeStream.option("checkpointLocation", checkpoint).trigger(availableNow=True).foreachBatch(apply).start().awaitTermination()
+
+
+def late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Counts per hour under a watermark of a day. All counts are put out again at each batch, so no row is dropped."""
+    s = source(spark, sf_dir, "events").withWatermark("ts", "1 day").groupBy(F.window("ts", "1 hour")).agg(F.count(F.lit(1)).alias("n"))
+    return drain(spark, s.select(F.unix_micros("window.start").alias("start_us"), "n"), "complete")
+
+
+def synopsis_over_window(spark: SparkSession, sf_dir: str, batches: int = 4, window_s: int = 6 * 3600, m: int = 200) -> DataFrame:
+    """A synopsis of a two-copy self-join by user, fed by a stream in time order; rows that leave the window are deletes.
+
+    One row: the size at the end, the sample's rows, how many of them are in the window.
+    """
+    from ..operators.maintain import JoinSynopsis
+    from ..plans.spec import JoinPred, QuerySpec, SynopsisSpec
+
+    sc = spark.sparkContext
+    if sc.getCheckpointDir() is None:
+        cut(spark.range(1))
+    folder = f"{sc.getCheckpointDir()}/window-{uuid.uuid4().hex}"
+    us = F.expr("timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01 00:00:00', ts)")
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select("user_id", us.alias("us"), F.col("event_id").alias("rid"))
+    low, high = events.agg(F.min("us"), F.max("us")).first()
+    step = (high - low) // batches + 1
+    for i in range(batches):  # a folder of files in the order of their arrival
+        events.where((F.col("us") >= low + i * step) & (F.col("us") < low + (i + 1) * step)).coalesce(1).write.mode("append").parquet(f"{folder}/in")
+    empty = events.limit(0)
+    s = JoinSynopsis(QuerySpec({"e1": empty, "e2": empty}, [JoinPred("e1", "user_id", "=", "e2", "user_id")]), SynopsisSpec("wor", m=m))
+
+    def apply(batch: DataFrame, _: int) -> None:
+        if batch.isEmpty():
+            return
+        new = cut(batch)
+        now = new.agg(F.max("us")).first()[0]
+        old = cut(s.index.frames["e1"].where(F.col("us") < now - window_s * 1_000_000))
+        fresh = new.where(F.col("us") >= now - window_s * 1_000_000)
+        s.apply({"e1": fresh, "e2": fresh}, {"e1": old, "e2": old})
+
+    run_synopsis(spark, spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(f"{folder}/in"), apply, f"{folder}/state")
+    rows = s.read()
+    edge = high - window_s * 1_000_000
+    alive = rows.where((F.col("e1__us") >= edge) & (F.col("e2__us") >= edge) & (F.col("e1__user_id") == F.col("e2__user_id"))).count()
+    return spark.createDataFrame([(s.size, s.sample.count(), alive)], "join_size long, sampled long, alive long")
