@@ -44,6 +44,19 @@ class Positions:
             yield i, r.randrange(w)
 
 
+def register_sample(spark: SparkSession, name: str, sample: DataFrame, m: int) -> None:
+    """Make a sample of at most m rows readable in SQL as `SELECT * FROM name()`. The function carries the rows."""
+    rows = [tuple(r) for r in sample.limit(m + 1).collect()]
+    if len(rows) > m:
+        raise ValueError(f"{name}: the sample has more than {m} rows")
+
+    class Sample:
+        def eval(self):
+            yield from rows
+
+    spark.udtf.register(name, F.udtf(Sample, returnType=sample.schema))
+
+
 def register(spark: SparkSession) -> None:
     spark.udtf.register("positions", Positions)
     spark.udf.register("mixed_digits", digits)

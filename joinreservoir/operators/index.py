@@ -159,6 +159,25 @@ class JoinIndex:
         tree = root_at(self.spec, root or next(iter(self.spec.tables)))
         return decode(tree, lambda c: self.prefix(c, tree.parent[c], frame if c == tree.root else None), positions)
 
+    def rank(self, rids: DataFrame, root: str | None = None) -> DataFrame:
+        """rids (rid_<alias> columns of join results) with `l`, each one's number: the inverse of decode().
+
+        Rows that are no join results are dropped by the joins or get a number that decodes to another result.
+        """
+        tree = root_at(self.spec, root or next(iter(self.spec.tables)))
+        out = rids
+        for a in tree.walk():
+            known = [F.col("rid").alias(f"rid_{a}"), F.col("lo").alias(f"lo_{a}"), *(F.col(f"{s}_{k}") for k in tree.children[a] for s in "st")]
+            out = cut(self.prefix(a, tree.parent[a]).rows.select(*known).join(F.broadcast(out), f"rid_{a}"))
+
+        def number(a: str):
+            inner = F.lit(0).cast(self.kind)
+            for k in reversed(tree.children[a]):
+                inner = (number(k) - F.col(f"s_{k}") + F.col(f"t_{k}") * inner).cast(self.kind)
+            return F.col(f"lo_{a}") + inner
+
+        return out.select(*rids.columns, number(tree.root).cast(self.kind).alias("l"))
+
     def materialise(self, rids: DataFrame) -> DataFrame:
         """The result rows (columns alias__column) of rid rows; rids has at most as many rows as were asked for."""
         out = rids

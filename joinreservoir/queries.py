@@ -15,6 +15,7 @@ from .plans import workloads as wl
 from .plans.fk import contract, verify
 from .plans.parse import from_sql
 from .plans.spec import QuerySpec, SynopsisSpec
+from .queries_synopsis import LIBRARY as SYNOPSIS
 from .sources.tables import table
 from .streaming import jobs
 
@@ -262,6 +263,7 @@ def queries() -> dict:
     out |= {f"scan_{k}": round_trip(k, "nation") for k in ("csv", "json", "orc")}
     out |= {name: (lambda s, d, f=f: f(lambda n: table(s, d, n))) for name, (f, _) in LIBRARY.items()}
     out |= {"st_tumbling": jobs.tumbling, "st_sliding": jobs.sliding, "st_session": jobs.session, "st_dedup": jobs.dedup, "st_watermark_late": jobs.late_rows, "st_synopsis_expiry": jobs.synopsis_over_window, "join_stream_static": jobs.stream_static, "join_stream_stream": jobs.stream_stream}
+    out |= {name: run for name, (run, _) in SYNOPSIS.items()}
     return out | {"udaf_reservoir": lambda s, d: grouped_reservoir(table(s, d, "events").select("user_id", "event_id"), ["user_id"], 3, 5).groupBy("user_id").agg(F.count(F.lit(1)).alias("n"))}
 
 
@@ -286,6 +288,7 @@ def oracle_sql() -> dict[str, str]:
     out["wx_estimated_sum"] = f"SELECT join_size, CAST(1 AS BIGINT) AS within FROM ({wl.WX.size_sql()})"
     out |= {f"scan_{k}": "SELECT * FROM nation" for k in ("csv", "json", "orc")}
     out |= {name: sql for name, (_, sql) in LIBRARY.items() if sql}
+    out |= {name: sql for name, (_, sql) in SYNOPSIS.items() if sql}
     hour = 3_600_000_000
     out["st_tumbling"] = f"SELECT epoch_us(ts) // {hour} * {hour} AS start_us, event_type, count(*) AS n FROM events GROUP BY ALL"
     out["st_sliding"] = f"SELECT start_us, count(*) AS n FROM (SELECT unnest([epoch_us(ts) // {hour} * {hour}, epoch_us(ts) // {hour} * {hour} - {hour}]) AS start_us FROM events) GROUP BY ALL"

@@ -5,6 +5,7 @@ from __future__ import annotations
 import uuid
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -53,6 +54,29 @@ def dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drain(spark, s, "append")
 
 
+def keyed_reservoir(spark: SparkSession, sf_dir: str, m: int = 3) -> DataFrame:
+    """A sample of m events for each user, kept in the stream's state: the m least of a random key (md5 of the id).
+
+    The state of a user is a count and at most m rows, however many events come; the order of batches doesn't matter.
+    One row for each kept event, with the number of events seen of its user.
+    """
+    kept = "array<struct<key:string,event_id:bigint>>"
+
+    def fold(key, frames, state):
+        seen, rows = state.get if state.exists else (0, [])
+        rows = [tuple(r) for r in rows]
+        for f in frames:
+            seen += len(f)
+            rows = sorted([*rows, *zip(f["key"], f["event_id"].astype(int).tolist(), strict=True)])[:m]
+        state.update((seen, rows))
+        yield pd.DataFrame({"user_id": [key[0]], "seen": [seen], "kept": [[{"key": k, "event_id": i} for k, i in rows]]})
+
+    s = source(spark, sf_dir, "events").where("user_id is not null").select("user_id", "event_id", F.md5(F.col("event_id").cast("string")).alias("key"))
+    out = s.groupBy("user_id").applyInPandasWithState(fold, f"user_id bigint, seen bigint, kept {kept}", f"seen bigint, kept {kept}", "update", "NoTimeout")
+    last = drain(spark, out, "update").groupBy("user_id").agg(F.max("seen").alias("seen"), F.max_by("kept", "seen").alias("kept"))
+    return last.select("user_id", "seen", F.explode("kept").alias("row")).select("user_id", "seen", F.col("row.event_id").alias("event_id"))
+
+
 def stream_static(spark: SparkSession, sf_dir: str) -> DataFrame:
     customers = spark.read.parquet(f"{sf_dir}/customer.parquet").select(F.col("c_custkey").alias("user_id"), "c_nationkey")
     s = source(spark, sf_dir, "events").join(customers, "user_id").select("event_id", "c_nationkey")
