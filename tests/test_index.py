@@ -125,3 +125,10 @@ def test_contraction_keeps_the_size_and_refuses_repeated_keys(spark):
     assert verify(spec, ForeignKey("a", "k", "b", "k")) == {"repeated": 0, "orphans": 0}
     with pytest.raises(SpecError):
         contract(spec, [ForeignKey("a", "v", "d", "v")], check=True)
+
+
+def test_rank_is_the_inverse_of_decode(spark):
+    index = JoinIndex(wl.example(spark))
+    at = spark.range(76).select(F.col("id").alias("pos"), F.col("id").alias("l"))
+    got = index.rank(index.decode(at, "r3"), "r3").select("pos", "l").collect()
+    assert len(got) == 76 and all(r["pos"] == r["l"] for r in got)
