@@ -2,10 +2,10 @@
 
 Words are lower-cased and stripped of all but letters, digits and non-ASCII bytes. A feature is a shingle of SHINGLE
 words, weighted by its count. The fingerprint of an item, and of every window of as many words in a text, is the sign
-of the weighted sum of the features' hash bits. Fingerprints are cut into BLOCKS blocks; two within RADIUS bits agree
-in some block up to RADIUS // BLOCKS bits, so the index, which lists for each block and value the items within that
-many bits, gives every item within the radius. Candidates are verified by the weighted similarity of their shingle
-multisets (sum of minima by sum of maxima).
+of the weighted sum of the features' hash bits. A text of fewer words than an item is one window, whole, for it.
+Fingerprints are cut into BLOCKS blocks; two within RADIUS bits agree in some block up to RADIUS // BLOCKS bits, so
+the index, which lists for each block and value the items within that many bits, gives every item within the radius.
+Candidates are verified by the weighted similarity of their shingle multisets (sum of minima by sum of maxima).
 
 A window without a single shingle of a benchmark item has similarity 0 with all of them and can't be verified, so
 fingerprints are made only of windows that hold one. Items of fewer words than a shingle are one shingle. Items
@@ -102,22 +102,25 @@ def search(words: np.ndarray, items: Items, least: float, hits: dict[int, np.nda
     for size, members in items.by_size.items():
         width = min(SHINGLE, size)
         places = hits.get(width)
-        if places is None or not len(places) or size > n:
+        if places is None or not len(places):
+            continue
+        span = min(size, n)
+        if (span - width + 1) / (size - width + 1) < least:  # too few shingles for the least similarity
             continue
         # windows that hold a known shingle whole
         mark = np.zeros(n + 2, np.int64)
-        np.add.at(mark, np.maximum(places - (size - width), 0), 1)
-        np.add.at(mark, np.minimum(places, n - size) + 1, -1)
-        starts = np.flatnonzero(np.cumsum(mark)[: n - size + 1] > 0)
+        np.add.at(mark, np.maximum(places - (span - width), 0), 1)
+        np.add.at(mark, np.minimum(places, n - span) + 1, -1)
+        starts = np.flatnonzero(np.cumsum(mark)[: n - span + 1] > 0)
         f = feature[width]
         if width not in sums:
             sums[width] = np.concatenate((np.zeros((1, BITS), np.int32), np.cumsum(signs(f), axis=0, dtype=np.int32)))
-        total = sums[width][starts + size - width + 1] - sums[width][starts]
+        total = sums[width][starts + span - width + 1] - sums[width][starts]
         w, it, dist = items.candidates(size, fingerprints(total))
         for a, i, d in zip(starts[w].tolist(), it.tolist(), dist.tolist()):
-            s = similarity(f[a : a + size - width + 1], items.features[i])
+            s = similarity(f[a : a + span - width + 1], items.features[i])
             if s >= least and (i not in best or (s, -a) > (best[i][4], -best[i][1])):
-                best[i] = (i, a, size, d, s)
+                best[i] = (i, a, span, d, s)
     return [best[i] for i in sorted(best)]
 
 
