@@ -2,9 +2,9 @@
 
 A word's input is its own (hashed) embedding and the mean embedding of its character n-grams (hashed too). The
 network reads windows of SPAN words from both sides, pools its states by attention and gives a logit. All windows
-of a text are scored, each STEP words after the one before and the last one at the text's end, so they overlap and
-cover every word; the text's score is the highest. Learning fits the soft maximum over a text's windows to its
-label, on a bounded sample of labelled rows.
+of a text are scored, one from each word that has SPAN words from it on (a shorter text is one window); the text's
+score is the highest. Learning fits the soft maximum over windows LEARN_STEP words apart, and the text's last, to
+the text's label, on a bounded sample of labelled rows.
 
 A null, empty or wordless text is scored by the network's bias. Without labelled rows of both kinds nothing can be
 learned and all scores are 0. Rows that repeat are scored each; a null doc_id is scored and never learned from.
@@ -21,7 +21,9 @@ from pyspark.sql import functions as F
 from .common import Words, mix, portions, remainder, ship, slices
 from .licenses import KEEP
 
-SPAN, STEP = 32, 24
+SPAN, LEARN_STEP = 32, 24
+#: Window starts that are read at once.
+BLOCK = 2048
 #: Bounds of the training sample: labelled rows of either kind by smallest hash, and the longest text of the sample.
 SAMPLE_TOXIC, SAMPLE_CLEAN, SAMPLE_CHARS = 1_500, 3_000, 6_000
 STEPS, BATCH, RATE, SOFT = 320, 48, 0.01, 3.0
@@ -29,7 +31,7 @@ BUCKETS, HIDDEN, WORD_DIM, CHAR_DIM, ATTENTION = 1 << 14, 8, 8, 8, 8
 
 
 class Features:
-    """Texts as windows of vocabulary numbers; the vocabulary as a word bucket and n-gram buckets of each word."""
+    """Texts as windows of vocabulary numbers, LEARN_STEP apart; the vocabulary as a word bucket and n-gram buckets of each word."""
 
     def __init__(self, texts: list[str | None]):
         w = Words([(t or "").lower() for t in texts], KEEP)
@@ -59,11 +61,11 @@ class Features:
         self.gram, self.gram_word = self.gram[order], self.gram_word[order]
         self.grams = np.bincount(self.gram_word, minlength=len(at))
         # windows: the first word of each, the words it has, the text it is of
-        count = np.diff(w.first)
-        steps = np.maximum(1, -(-(count - SPAN) // STEP) + 1)
+        self.count = count = np.diff(w.first)
+        steps = np.maximum(1, -(-(count - SPAN) // LEARN_STEP) + 1)
         self.text = np.repeat(np.arange(len(texts)), steps)
         nth = np.arange(len(self.text)) - np.repeat(np.cumsum(steps) - steps, steps)
-        offset = np.minimum(nth * STEP, np.repeat(np.maximum(count - SPAN, 0), steps))
+        offset = np.minimum(nth * LEARN_STEP, np.repeat(np.maximum(count - SPAN, 0), steps))
         self.length = np.repeat(np.minimum(count, SPAN), steps)
         start = np.repeat(w.first[:-1], steps) + offset
         place = start[:, None] + np.arange(SPAN)
@@ -121,23 +123,81 @@ class Network:
         pooled = np.einsum("wt,wth->wh", a, states)
         return hidden, a, pooled, (pooled @ self.p["out"])[:, 0] + self.p["out_b"][0]
 
-    def logits(self, f: Features) -> np.ndarray:
-        """The logit of each window."""
+    def logits(self, f: Features, only: np.ndarray | slice = slice(None)) -> np.ndarray:
+        """The logit of each window of f, or of those named."""
         x = self.inputs(f)
         gates = {d: x @ self.p[f"in_{d}"] + self.p[f"bias_{d}"] for d in "fb"}
-        out = np.empty(len(f.window), np.float32)
+        window, inside = f.window[only], f.inside[only]
+        out = np.empty(len(window), np.float32)
         for i in range(0, len(out), 2048):
-            w, m = f.window[i : i + 2048], f.inside[i : i + 2048]
+            w, m = window[i : i + 2048], inside[i : i + 2048]
             both = np.concatenate([self.read(gates[d], w, m, d, False)[0] for d in "fb"], axis=2)
             out[i : i + 2048] = self.pool(both, m)[3]
         return out
 
+    def every_logit(self, f: Features, words: np.ndarray) -> np.ndarray:
+        """The logit of the window of SPAN words from each place of words (numbers of f's vocabulary).
+
+        Windows of neighbouring starts are read side by side, so that a step's gates are a slice of the words' gates.
+        sigmoid(x) is taken as (1 + tanh(x / 2)) / 2, its halves put into the weights.
+        """
+        n = len(words) - SPAN + 1
+        x = self.inputs(f)
+        half = np.repeat(np.array([0.5, 1], np.float32), [2 * HIDDEN, HIDDEN])
+        by_word, rec, read = {}, {}, {}
+        for k, d in enumerate("fb"):
+            by_word[d] = np.ascontiguousarray(((x @ self.p[f"in_{d}"] + self.p[f"bias_{d}"]) * half).T)
+            rec[d] = np.ascontiguousarray(self.p[f"rec_{d}"].T * np.float32(0.5))
+            part = slice(k * HIDDEN, (k + 1) * HIDDEN)
+            read[d] = np.ascontiguousarray(np.concatenate((self.p["att"][part], self.p["out"][part]), axis=1).T)
+        out = np.empty(n, np.float32)
+        for a in range(0, n, BLOCK):
+            size = min(BLOCK, n - a)
+            seen = np.empty((SPAN, ATTENTION + 1, size), np.float32)
+            q, rz, new, more = (np.empty((rows, size), np.float32) for rows in (3 * HIDDEN, 2 * HIDDEN, HIDDEN, ATTENTION + 1))
+            for d in "fb":
+                gates = np.take(by_word[d], words[a : a + size + SPAN - 1], axis=1)
+                h = np.zeros((HIDDEN, size), np.float32)
+                for t in range(SPAN) if d == "f" else range(SPAN - 1, -1, -1):
+                    g = gates[:, t : t + size]
+                    np.matmul(rec[d], h, out=q)
+                    np.add(q[: 2 * HIDDEN], g[: 2 * HIDDEN], out=rz)
+                    np.tanh(rz, out=rz)
+                    rz += 1
+                    np.multiply(rz[:HIDDEN], q[2 * HIDDEN :], out=new)
+                    new += g[2 * HIDDEN :]
+                    np.tanh(new, out=new)
+                    new -= h
+                    new *= rz[HIDDEN:]
+                    new *= half[0]
+                    h += new
+                    if d == "f":
+                        np.matmul(read[d], h, out=seen[t])
+                    else:
+                        seen[t] += np.matmul(read[d], h, out=more)
+            hidden = np.tanh(seen[:, :ATTENTION])
+            e = np.matmul(self.p["att_v"].T, hidden)[:, 0]
+            e = np.exp(e - e.max(axis=0))
+            out[a : a + size] = (e * seen[:, ATTENTION]).sum(axis=0) / e.sum(axis=0)
+        return out + self.p["out_b"][0]
+
     def scores(self, texts: list[str | None]) -> np.ndarray:
         out = np.zeros(len(texts))
         for i, j in slices([t or "" for t in texts]):
             f = Features(texts[i:j])
-            first = np.searchsorted(f.text, np.arange(j - i))
-            out[i:j] = sigmoid(np.maximum.reduceat(self.logits(f), first).astype(np.float64))
+            long = f.count >= SPAN
+            top = np.full(j - i, -np.inf)
+            short = ~long[f.text]
+            top[f.text[short]] = self.logits(f, short)
+            if long.any():
+                # the long texts' words end to end; starts whose window would run into the next text don't count
+                count = f.count[long]
+                z = self.every_logit(f, f.words[np.repeat(long, f.count)])
+                first = np.cumsum(count) - count
+                left = np.repeat(first + count, count)[: len(z)] - np.arange(len(z))
+                z[left < SPAN] = -np.inf
+                top[long] = np.maximum.reduceat(z, first)
+            out[i:j] = sigmoid(top)
         return out
 
     def learn(self, f: Features, label: np.ndarray, drop: np.ndarray) -> dict[str, np.ndarray]:

@@ -3,7 +3,9 @@
 import random
 from collections import Counter
 
-from joinreservoir.llm import decontam
+import numpy as np
+
+from joinreservoir.llm import decontam, toxicity
 
 
 def test_texts_shorter_than_an_item_are_one_window(spark):
@@ -33,3 +35,17 @@ def test_texts_shorter_than_an_item_are_one_window(spark):
     got = decontam.contaminated(texts, bench).collect()
     assert {(r["doc_id"], r["item_id"]): (r["n_words"], round(r["similarity"], 9)) for r in got} == want
     assert any(len(w) < len(items[i][1]) for d, w in docs for e, i in want if d == e)
+
+
+def test_toxicity_scores_the_window_of_every_word():
+    r = random.Random(12)
+    vocabulary = [f"v{i}" for i in range(300)]
+    net = toxicity.Network()
+    net.p["words"] = np.random.default_rng(3).standard_normal(net.p["words"].shape).astype(np.float32)
+    passage = [r.choice(vocabulary) for _ in range(20)]
+    texts = [[r.choice(vocabulary) for _ in range(n)] for n in (0, 1, 31, 32, 33, 56, 3000)]
+    texts += [[*w[:offset], *passage, *w[offset:]] for w in [[r.choice(vocabulary) for _ in range(150)]] for offset in range(0, 150, 7)]
+    got = net.scores([" ".join(w) for w in texts])
+    for w, s in zip(texts, got, strict=True):
+        alone = toxicity.Features([" ".join(w[a : a + toxicity.SPAN]) for a in range(max(1, len(w) - toxicity.SPAN + 1))])
+        assert abs(s - toxicity.sigmoid(net.logits(alone).max())) < 1e-4
