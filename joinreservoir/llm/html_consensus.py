@@ -2,15 +2,16 @@
 
 Each page is parsed to a tree and its containers are scored by the text of their paragraphs. The best container's
 generalised path (tags with their classes, digits blotted out) is the page's vote; Spark counts the votes of each
-host. Every page is then read again: the containers on its host's winning path give the text, unless the page has
-none, or none with at least LEAST_SHARE of the score of its own best container.
+host. Every page is then read again: the containers on its host's winning path give the text, all of them in page
+order, unless the page has none, or they have less than LEAST_SHARE of the score of its own best container. A
+container inside an article or main element stands for the whole of the outermost one.
 
 Menus, headers, footers, sidebars, notices, adverts, forms, scripts, styles and reader comments are known by tag,
 role or words of class and id; a container that holds an article or main element is never one of them. Text is cut
 at block elements; references are decoded, white space becomes one space, blocks are joined in page order.
 
-A null or empty page gives an empty text. A page with a null url, or without a host in it, goes by its own best
-container. Equal votes go to the higher sum of scores, then to the smaller path. Malformed markup is read leniently.
+A null or empty page gives an empty text. A page with a null url, or without a host in it, goes by the path of its
+own best container. Equal votes go to the higher sum of scores, then to the smaller path. Malformed markup is read leniently.
 Rows that repeat vote each; columns beyond page_id, url and html are ignored.
 """
 
@@ -165,37 +166,56 @@ def blocks(root: Node) -> list[str]:
     return out
 
 
-def containers(root: Node) -> list[tuple[float, str, Node]]:
-    """Score, path and node of each container in page order: the text of its own blocks without links, and half its children's."""
-    out: list[tuple[float, str, Node]] = []
+class Container:
+    """A container: its node, the container it is in, its step of the path, and its score."""
 
-    def walk(n: Node, path: str, in_article: bool) -> tuple[float, float]:
-        """The score, and the length of text outside of containers."""
-        own, below = 0.0, 0.0
-        place = len(out)
-        if n.tag in CONTAINERS:
-            path = f"{path}/{n.tag}{''.join('.' + c for c in n.classes)}"
-            out.append((0.0, path, n))
-        for x in n.items:
-            if isinstance(x, str):
-                own += len(x.strip()) * (0.0 if n.tag == "a" else 1.0)
-            elif not unwanted(x, in_article):
-                score, text = walk(x, path, in_article or x.tag == "article") if depth(x) < 200 else (0.0, 0.0)
-                below += score
-                own += 0.0 if n.tag == "a" else text
+    __slots__ = ("node", "up", "step", "matched", "score")
+
+    def __init__(self, node: Node, up: Container | None, path: str | None):
+        self.node, self.up, self.score = node, up, 0.0
+        self.step = f"/{node.tag}{''.join('.' + c for c in node.classes)}"
+        # how much of the given path this container's path is, if it is a beginning of it
+        before = 0 if up is None else up.matched
+        self.matched = before + len(self.step) if path is not None and before is not None and path.startswith(self.step, before) else None
+
+    def path(self) -> str:
+        steps, c = [], self
+        while c is not None:
+            steps.append(c.step)
+            c = c.up
+        return "".join(reversed(steps))
+
+
+def containers(root: Node, path: str | None = None) -> list[Container]:
+    """The containers in page order, scored: the text of their own blocks without links, and half their children's."""
+    out: list[Container] = []
+
+    def enter(n: Node, up: Container | None, in_article: bool) -> list:
+        """Node, its items, itself or the container it is in, in an article, text outside of containers, scores below."""
         if n.tag in CONTAINERS:
-            score = own + below / 2
-            out[place] = (score * (1.5 if n.tag in ("article", "main") else 1.0), path, n)
-            return score, 0.0
-        return below, own
-
-    def depth(n: Node) -> int:
-        d = 0
-        while n is not None and d < 201:
-            n, d = n.parent, d + 1
-        return d
-
-    walk(root, "", False)
+            up = Container(n, up, path)
+            out.append(up)
+        return [n, iter(n.items), up, in_article, 0.0, 0.0]
+
+    stack = [enter(root, None, False)]
+    while stack:
+        frame = stack[-1]
+        n, items, up, in_article, own, below = frame
+        x = next(items, None)
+        if isinstance(x, str):
+            frame[4] += len(x.strip()) * (0.0 if n.tag == "a" else 1.0)
+        elif x is not None:
+            if not unwanted(x, in_article):
+                stack.append(enter(x, up, in_article or x.tag == "article"))
+        else:
+            stack.pop()
+            if n.tag in CONTAINERS:
+                below = own + below / 2
+                up.score = below * (1.5 if n.tag in ("article", "main") else 1.0)
+                own = 0.0
+            if stack:
+                stack[-1][5] += below
+                stack[-1][4] += 0.0 if stack[-1][0].tag == "a" else own
     return out
 
 
@@ -203,20 +223,40 @@ def best(page: str | None) -> tuple[str, float] | None:
     """Path and score of a page's best container; None if it has no text."""
     if not page:
         return None
-    score, path, _ = max(containers(parse(page)), key=lambda x: x[0])
-    return (path, score) if score > 0 else None
+    own = max(containers(parse(page)), key=lambda c: c.score)
+    return (own.path(), own.score) if own.score > 0 else None
+
+
+def on_path(found: list[Container], path: str | None) -> list[Container]:
+    """The containers on the path that containers() was given."""
+    return [c for c in found if path is not None and c.matched == len(path)]
+
+
+def whole(chosen: list[Container]) -> list[Node]:
+    """The outermost article or main element around each chosen container, or its own node, once each."""
+    nodes: dict[int, Node] = {}
+    for c in chosen:
+        top = c.node
+        while c is not None:
+            top = c.node if c.node.tag in ("article", "main") else top
+            c = c.up
+        nodes[id(top)] = top
+    return list(nodes.values())
 
 
 def extract(page: str | None, path: str | None) -> str:
-    """A page's text by its host's path, or by its own best container."""
+    """A page's text by its host's path, or by the path of its own best container."""
     if not page:
         return ""
-    found = containers(parse(page))
-    own = max(found, key=lambda x: x[0])
-    on_path = [x for x in found if x[1] == path]
-    voted = max(on_path, key=lambda x: x[0], default=None)
-    chosen = voted if voted and voted[0] > 0 and voted[0] >= LEAST_SHARE * own[0] else own
-    return " ".join(blocks(chosen[2]))
+    root = parse(page)
+    found = containers(root, path)
+    own = max(found, key=lambda c: c.score)
+    chosen = on_path(found, path)
+    score = sum(c.score for c in chosen)
+    if not (score > 0 and score >= LEAST_SHARE * own.score):
+        path = own.path()
+        chosen = on_path(containers(root, path), path)
+    return " ".join(b for n in whole(chosen) for b in blocks(n))
 
 
 def host_of(url):

@@ -5,7 +5,7 @@ from collections import Counter
 
 import numpy as np
 
-from joinreservoir.llm import decontam, toxicity
+from joinreservoir.llm import decontam, html_consensus, toxicity
 
 
 def test_texts_shorter_than_an_item_are_one_window(spark):
@@ -49,3 +49,18 @@ def test_toxicity_scores_the_window_of_every_word():
     for w, s in zip(texts, got, strict=True):
         alone = toxicity.Features([" ".join(w[a : a + toxicity.SPAN]) for a in range(max(1, len(w) - toxicity.SPAN + 1))])
         assert abs(s - toxicity.sigmoid(net.logits(alone).max())) < 1e-4
+
+
+def test_main_text_is_all_of_the_article_and_of_the_path(spark):
+    title, long, short = "t" * 40, "word " * 400, "tail " * 20
+    pages = {
+        "a": f"<article><h1>{title}</h1><div class=body>{long}</div><div class=ad>buy</div></article>",
+        "b": f"<article><section>{long}</section><section>{short}</section></article><nav>menu</nav>",
+        "c": f"<div class=post>{long}</div><nav>menu</nav><div class=post>{short}</div>",
+        "d": "<div>" * 400 + long + "</div>" * 400,
+    }
+    want = {"a": f"{title} {long}", "b": f"{long}{short}", "c": f"{long}{short}", "d": long}
+    for url in ("https://{}.example/1", None):
+        frame = spark.createDataFrame([(i, url and url.format(i), h) for i, h in pages.items()], "page_id string, url string, html string")
+        assert {r["page_id"]: r["text"] for r in html_consensus.main_text(frame).collect()} == {i: t.strip() for i, t in want.items()}
+    assert html_consensus.best(pages["d"])[1] == len(long.strip())
