@@ -4,7 +4,9 @@ Words are lower-cased and stripped of all but letters, digits and non-ASCII byte
 hashed and of each WINDOW neighbouring hashes the smallest is kept, so a text that shares GRAM + WINDOW - 1
 consecutive words with a template shares a kept hash. The templates' kept hashes form an inverted index (hash to
 template and place). Hits whose diagonals are close are one candidate region, and an alignment in a band around
-its diagonal gives the matched words, their part of the template (coverage) and the span in the text.
+its diagonals gives the matched words, their part of the template (coverage) and the span in the text. What is left
+of the region on either side is aligned again, until too few of the template's words are left. A local alignment
+drifts by less than two templates, so a long region is taken in overlapping parts of four.
 
 Null and empty texts match nothing; texts without a match give no row. Rows that repeat are scanned each; other
 columns are ignored. Of overlapping matches in a text the one of higher coverage stays, then that
@@ -13,6 +15,7 @@ of more words, then the earlier template.
 
 from __future__ import annotations
 
+from bisect import bisect
 from functools import lru_cache
 
 import numpy as np
@@ -114,6 +117,26 @@ def align(template: np.ndarray, words: np.ndarray, lo: int, hi: int) -> tuple[in
     return best[1:]
 
 
+def spans_of(template: np.ndarray, words: np.ndarray, lo: int, hi: int, least: float) -> set[tuple[int, int, int]]:
+    """Matched words, first and end place in `words` of the matches of a template with lo <= place - template place <= hi."""
+    n, out = len(template), set()
+    known = np.isin(words[max(0, lo) : max(0, hi + n)], template)
+    base, count = max(0, lo), np.concatenate(([0], np.cumsum(known)))
+    for a in range(lo, max(lo + 1, hi - 2 * n - 2 * BAND + 1), 2 * n):
+        b = min(hi, a + 4 * n + 2 * BAND)
+        rest = [(max(0, a), min(len(words), b + n))]
+        while rest:
+            f, e = rest.pop()
+            if e <= f or count[e - base] - count[f - base] < least * n:
+                continue
+            m, s, z = align(template, words[f:e], a - f, b - f)
+            if m:
+                if m >= least * n:
+                    out.add((m, f + s, f + z))
+                rest += [(f, f + s), (f + z, e)]
+    return out
+
+
 def scan(texts: list[str | None], index: Index, least: float = LEAST_COVERAGE) -> list[tuple[int, int, float, int, int, int]]:
     """(text, template, coverage, matched words, first and end byte in the text) of each match."""
     out = []
@@ -145,15 +168,15 @@ def scan(texts: list[str | None], index: Index, least: float = LEAST_COVERAGE) -
                 else:
                     groups.append([diagonal, diagonal])
             for a, b in groups:
-                m, s, e = align(words, w.hash[first:end], a - first - BAND, b - first + BAND)
-                if m >= least * len(words):
+                for m, s, e in spans_of(words, w.hash[first:end], a - first - BAND, b - first + BAND, least):
                     spans.setdefault(doc, []).append((-m / len(words), -m, template, s, e))
         for doc, found in spans.items():
             base, first = int(w.base[doc]), int(w.first[doc])
             taken: list[tuple[int, int]] = []
-            for c, m, template, s, e in sorted(found):
-                if all(e <= x or s >= y for x, y in taken):
-                    taken.append((s, e))
+            for c, m, template, s, e in sorted(set(found)):
+                at = bisect(taken, (s, e))
+                if (at == 0 or taken[at - 1][1] <= s) and (at == len(taken) or taken[at][0] >= e):
+                    taken.insert(at, (s, e))
                     out.append((lo + doc, template, -c, -m, int(w.start[first + s]) - base, int(w.end[first + e - 1]) - base))
     return out
 

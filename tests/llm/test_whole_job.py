@@ -5,7 +5,7 @@ from collections import Counter
 
 import numpy as np
 
-from joinreservoir.llm import decontam, html_consensus, toxicity
+from joinreservoir.llm import decontam, html_consensus, licenses, toxicity
 
 
 def test_texts_shorter_than_an_item_are_one_window(spark):
@@ -64,3 +64,13 @@ def test_main_text_is_all_of_the_article_and_of_the_path(spark):
         frame = spark.createDataFrame([(i, url and url.format(i), h) for i, h in pages.items()], "page_id string, url string, html string")
         assert {r["page_id"]: r["text"] for r in html_consensus.main_text(frame).collect()} == {i: t.strip() for i, t in want.items()}
     assert html_consensus.best(pages["d"])[1] == len(long.strip())
+
+
+def test_licenses_finds_each_of_repeated_notices():
+    index = licenses.index_of(tuple(licenses.TEMPLATES.items()))
+    for name, notice in licenses.TEMPLATES.items():
+        for between in ("\n", " and ", " x y z "):
+            for times in (2, 3, 40):
+                rows = licenses.scan([between.join([notice] * times)], index)
+                assert [index.names[r[1]] for r in rows] == [name] * times, (name, between, times)
+                assert len({r[4] for r in rows}) == times and all(r[2] == 1 for r in rows)
