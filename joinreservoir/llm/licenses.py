@@ -1,8 +1,11 @@
 """License scan: winnowed fingerprints of templates find candidates, banded alignment confirms and measures them.
 
-Words are lower-cased and stripped of all but letters, digits and non-ASCII bytes. Every run of GRAM words is
-hashed and of each WINDOW neighbouring hashes the smallest is kept, so a text that shares GRAM + WINDOW - 1
-consecutive words with a template shares a kept hash. The templates' kept hashes form an inverted index (hash to
+Words are lower-cased and stripped of all but letters, digits and non-ASCII bytes. Every run of `gram` words is
+hashed and of each `window` neighbouring hashes the smallest is kept, so a text that shares gram + window - 1
+consecutive words with a template shares a kept hash. Both are chosen for each template so that a text that has all
+of it but the words that LEAST_COVERAGE allows to be replaced or left out, wherever they are, shares a kept hash.
+Words put in between break runs too: with them a match is certain as long as that many consecutive words are left.
+The templates' kept hashes form an inverted index (hash to
 template and place). Hits whose diagonals are close are one candidate region, and an alignment in a band around
 its diagonals gives the matched words, their part of the template (coverage) and the span in the text. What is left
 of the region on either side is aligned again, until too few of the template's words are left. A local alignment
@@ -25,6 +28,7 @@ from pyspark.sql import functions as F
 
 from .common import Words, portions, ship, shingles, slices
 
+#: The longest runs of words that are hashed, and the most neighbours of which one is kept.
 GRAM, WINDOW, BAND = 3, 2, 6
 LEAST_COVERAGE = 0.8
 
@@ -62,27 +66,36 @@ def winnow(hashes: np.ndarray, window: int = WINDOW) -> np.ndarray:
     return np.unique(np.arange(n - window + 1) + window - 1 - np.argmin(runs[:, ::-1], axis=1))
 
 
+def scheme(n: int, least: float) -> tuple[int, int]:
+    """Gram and window for a template of n words."""
+    need = next((m for m in range(1, n + 1) if m >= least * n), n)
+    run = -(-need // (n - need + 1))  # consecutive words left at the least, as n - need breaks leave one run more
+    gram = max(1, min(GRAM, run))
+    return gram, max(1, min(WINDOW, run - gram + 1))
+
+
 class Index:
-    """Templates by their kept hashes."""
+    """Templates by their kept hashes, for each gram and window in use."""
 
-    def __init__(self, templates: tuple[tuple[str, str], ...]):
+    def __init__(self, templates: tuple[tuple[str, str], ...], least: float = LEAST_COVERAGE):
         self.names = [n for n, _ in templates]
         w = Words([t for _, t in templates], KEEP)
         self.words = [w.hash[w.first[i] : w.first[i + 1]] for i in range(len(templates))]
-        keys, owner, place = [], [], []
+        kept: dict[tuple[int, int], list[tuple[int, int, int]]] = {}
         for i, words in enumerate(self.words):
-            h = shingles(words, GRAM)
-            for p in winnow(h).tolist():
-                keys.append(h[p])
-                owner.append(i)
-                place.append(p)
-        order = np.argsort(np.array(keys, np.uint64), kind="stable")
-        self.keys, self.owner, self.place = np.array(keys, np.uint64)[order], np.array(owner)[order], np.array(place)[order]
+            gram, window = scheme(len(words), least)
+            h = shingles(words, gram)
+            kept.setdefault((gram, window), []).extend((int(h[p]), i, p) for p in winnow(h, window).tolist())
+        #: gram and window: hashes in order, with the template and place of each
+        self.kept = {}
+        for k, rows in kept.items():
+            rows.sort()
+            self.kept[k] = np.array([r[0] for r in rows], np.uint64), np.array([r[1] for r in rows], np.int64), np.array([r[2] for r in rows], np.int64)
 
 
 @lru_cache(maxsize=2)
-def index_of(templates: tuple[tuple[str, str], ...]) -> Index:
-    return Index(templates)
+def index_of(templates: tuple[tuple[str, str], ...], least: float = LEAST_COVERAGE) -> Index:
+    return Index(templates, least)
 
 
 def align(template: np.ndarray, words: np.ndarray, lo: int, hi: int) -> tuple[int, int, int]:
@@ -145,24 +158,26 @@ def scan(texts: list[str | None], index: Index, least: float = LEAST_COVERAGE) -
         n = len(w.hash)
         if n == 0:
             continue
-        # windows of the joined words: those over the end of a text are no template's, as its words differ, or fail to align
-        h = shingles(w.hash, GRAM) if n >= GRAM else np.zeros(0, np.uint64)
-        at = winnow(h)
-        # a text's own first and last windows, which the joined windows may not keep
-        short = [p for x in range(hi - lo) if 0 < (c := w.first[x + 1] - w.first[x]) for p in (w.first[x], w.first[x + 1] - GRAM, w.first[x + 1] - GRAM - 1) if w.first[x] <= p and c >= GRAM]
-        at = np.union1d(at, np.array(short, np.int64)) if short else at
-        at = at.astype(np.int64)
-        left, right = np.searchsorted(index.keys, h[at], "left"), np.searchsorted(index.keys, h[at], "right")
-        hits: dict[tuple[int, int], list[tuple[int, int]]] = {}
-        for k in np.flatnonzero(right > left).tolist():
-            for e in range(left[k], right[k]):
-                hits.setdefault((int(w.doc[at[k]]), int(index.owner[e])), []).append((int(at[k]), int(at[k] - index.place[e])))
+        hits: dict[tuple[int, int], list[int]] = {}
+        for (gram, window), (keys, owner, place) in index.kept.items():
+            # windows of the joined words: those over the end of a text are no template's, as its words differ, or fail to align
+            h = shingles(w.hash, gram) if n >= gram else np.zeros(0, np.uint64)
+            if window == 1:
+                at = np.arange(len(h))
+            else:
+                # with a text's own first and last windows, which the joined windows may not keep
+                short = [p for x in range(hi - lo) if (c := w.first[x + 1] - w.first[x]) >= gram for p in (w.first[x], w.first[x + 1] - gram, w.first[x + 1] - gram - 1) if w.first[x] <= p]
+                at = np.union1d(winnow(h, window), np.array(short, np.int64)).astype(np.int64)
+            left, right = np.searchsorted(keys, h[at], "left"), np.searchsorted(keys, h[at], "right")
+            for k in np.flatnonzero(right > left).tolist():
+                for e in range(left[k], right[k]):
+                    hits.setdefault((int(w.doc[at[k]]), int(owner[e])), []).append(int(at[k] - place[e]))
         spans: dict[int, list[tuple[float, int, int, int, int]]] = {}
         for (doc, template), places in sorted(hits.items()):
             words = index.words[template]
             first, end = int(w.first[doc]), int(w.first[doc + 1])
             groups: list[list[int]] = []
-            for diagonal in sorted({d for _, d in places}):
+            for diagonal in sorted(set(places)):
                 if groups and diagonal - groups[-1][1] <= BAND:
                     groups[-1][1] = diagonal
                 else:
@@ -190,7 +205,7 @@ def scan_licenses(docs: DataFrame, templates: dict[str, str] | None = None, leas
     fixed = tuple((TEMPLATES if templates is None else templates).items())
 
     def find(batches):
-        index = index_of(fixed)
+        index = index_of(fixed, least)
         for b in portions(batches):
             m = scan(b.column("text").to_pylist(), index, least)
             yield pa.RecordBatch.from_arrays(

@@ -74,3 +74,30 @@ def test_licenses_finds_each_of_repeated_notices():
                 rows = licenses.scan([between.join([notice] * times)], index)
                 assert [index.names[r[1]] for r in rows] == [name] * times, (name, between, times)
                 assert len({r[4] for r in rows}) == times and all(r[2] == 1 for r in rows)
+
+
+def test_licenses_finds_a_template_with_any_allowed_words_changed():
+    index = licenses.index_of(tuple(licenses.TEMPLATES.items()))
+    r = random.Random(13)
+    for name, notice in licenses.TEMPLATES.items():
+        words = [w for w in notice.split() if any(c.isalnum() for c in w)]
+        n = len(words)
+        lost = next(k for k in range(n, -1, -1) if n - k >= licenses.LEAST_COVERAGE * n)
+        changes = [{i} for i in range(n) if lost]
+        changes += [set(r.sample(range(n), k)) for k in range(1, lost + 1) for _ in range(20)]
+        # spread evenly, so that the runs between are as short as can be
+        changes += [{(i + 1) * (n - lost) // (lost + 1) + i for i in range(lost)}]
+        for change in changes:
+            text = " ".join("other" if i in change else w for i, w in enumerate(words))
+            # a local alignment may leave out the ends of a text with many changes; its hashes must be found all the same
+            shared = 0
+            for (gram, window), (keys, owner, _) in index.kept.items():
+                h = licenses.shingles(licenses.Words([f"before it {text} after it"], licenses.KEEP).hash, gram)
+                shared += np.isin(h[licenses.winnow(h, window)], keys[owner == index.names.index(name)]).sum()
+            assert shared, (name, text)
+            if len(change) == 1:
+                found = {index.names[x[1]]: x[2] for x in licenses.scan([f"before it {text} after it"], index)}
+                # another template may cover more of the same words
+                assert found and max(found.values()) >= (n - 1) / n - 1e-9, (name, text, found)
+    for text, name in (("Released under an MIT License.", "MIT-notice"), ("Licensed under the Apache Licence, Version 2.0.", "Apache-2.0-notice")):
+        assert [index.names[x[1]] for x in licenses.scan([text], index)] == [name]
