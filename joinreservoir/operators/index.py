@@ -1,10 +1,11 @@
-"""The weighted join graph as DataFrames: messages along directed edges, weights for every root, access by number.
-
-For an alias c seen from a neighbour p, a row's weight is the number of ways to extend it on c's side of the tree:
-the product of what its other neighbours send. What c sends to p is, for each vertex of p (combination of p's edge
-columns), the sum of the weights of c's joining rows. Rows that p's vertex joins are neighbours in c's order, so
-each message holds where they start in c's prefix table and their total weight. Equality edges need a grouped sum;
-comparisons and bands need two cumulative sums per vertex, which one pass over vertices and rows together gives.
+"""The weighted join graph as DataFrames: vertices, weights for every root, access by number.
+
+A vertex of an alias is a combination of its join attributes; it stands for the rows that have them. For an alias c
+seen from a neighbour p, a row's weight is the number of ways to extend it on c's side of the tree: the product of
+what its other neighbours send; a vertex's weight is the sum over its rows. What c sends to p is, for each vertex of
+p, the sum of the weights of c's joining vertices. For equality edges that is a grouped sum; for comparisons and bands
+it is two sums below a key of c's aggregate index (see blocks). Each directed edge has such an index, which is enough
+for every root; a further index over rows picks the row inside a vertex, whose rows all weigh the same.
 """
 
 from __future__ import annotations
@@ -15,8 +16,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.spec import QuerySpec
-from ..plans.tree import QueryTree, root_at
-from .prefix import Prefix, build, cut, row_number, running
+from ..plans.tree import root_at
+from .blocks import BLOCK_ROWS, LOCAL_ROWS, Blocks, Scratch, few
+from .prefix import row_number
 
 
 def vertices(df: DataFrame, columns: list[str]) -> DataFrame:
@@ -24,140 +26,257 @@ def vertices(df: DataFrame, columns: list[str]) -> DataFrame:
     return df.dropna(subset=columns).groupBy(*columns).agg(F.count(F.lit(1)).alias("n_tuples"))
 
 
-def cumulative(points: DataFrame, asked: DataFrame, columns: list[str], kind: str) -> DataFrame:
-    """For each row of asked (vertex columns, end, value, closed): the weight of points before it in the points' order.
+def grouped(df: DataFrame, columns: list[str]) -> DataFrame:
+    """As vertices(), with n, the rows, and ids, the exclusive or of their rids: the rid itself where n is 1."""
+    ids = "bit_xor(rid)" if "rid" in df.columns else "CAST(0 AS BIGINT)"
+    return df.dropna(subset=columns).groupBy(*columns).agg(F.expr("count(*) AS n"), F.expr(f"{ids} AS ids"))
 
-    end: -1 or 1 for before or behind all points of the same equality columns, 0 for at `value`; closed: with those at it.
-    """
-    *equal, last = columns
-    p = points.select(*equal, F.lit(0).alias("end"), F.col(last).alias("value"), F.lit(1).alias("tie"), "w", F.lit(None).cast("long").alias("ask"), F.lit(None).cast("int").alias("bound"))
-    kind_of = {c: points.schema[c].dataType for c in columns}
-    q = asked.select(*(F.col(c).cast(kind_of[c]) for c in equal), "end", F.col("value").cast(kind_of[last]), F.when(F.col("closed"), 2).otherwise(0).alias("tie"), F.lit(0).cast(points.schema["w"].dataType).alias("w"), "ask", "bound")
-    rows, _ = running(p.unionByName(q), [*equal, "end", "value", "tie", "ask"], "w", "before", kind)
-    return rows.where("ask is not null").select("ask", "bound", "before")
+
+def edges(spec: QuerySpec, a: str, b: str) -> DataFrame:
+    """The edges of the join graph between the vertices of two neighbours (columns alias__column): for inspection and tests."""
+    edge = spec.edge(a, b)
+    ends = [vertices(spec.tables[x], spec.join_columns(x)).select(*(F.col(c).alias(f"{x}__{c}") for c in spec.join_columns(x))) for x in (a, b)]
+    from ..plans.tree import condition
+
+    return ends[0].join(ends[1], reduce(lambda x, y: x & y, (condition(p) for p in edge.preds)))
+
+
+def div(x: str, y: str, kind: str) -> str:
+    """SQL of the whole part of x / y for x >= 0, y > 0."""
+    return f"{x} div {y}" if kind == "long" else f"CAST(({x} - {x} % {y}) / {y} AS {kind})"
 
 
 class JoinIndex:
-    """All messages and weights of a query; each is computed when first asked for, and kept."""
+    """Vertices, messages and aggregate indexes of a query; each is made when first asked for, and kept.
 
-    def __init__(self, spec: QuerySpec, kind: str = "long", rids: bool = True):
-        self.spec, self.kind = spec, kind
-        self.frames = {}
+    consolidate=False: each row is a vertex of its own (the form without consolidation).
+    """
+
+    #: Whether an aggregate index has the vertices that join nothing now: changes need them.
+    whole = False
+
+    def __init__(self, spec: QuerySpec, kind: str = "long", rids: bool = True, consolidate: bool = True):
+        self.spec, self.kind, self.consolidate = spec, kind, consolidate
+        self.scratch = Scratch(next(iter(spec.tables.values())).sparkSession)
+        self.frames: dict[str, DataFrame] = {}
         seen: dict[int, DataFrame] = {}  # one row numbering for all aliases of a table
         for a, df in spec.tables.items():
-            if "rid" in df.columns or not rids:
+            if "rid" in df.columns or not (rids or not consolidate):
                 self.frames[a] = df
             else:
-                self.frames[a] = seen.setdefault(id(df), row_number(df)) if id(df) not in seen else seen[id(df)]
-        self.prefixes: dict[tuple[str, str | None], Prefix] = {}
-        self.messages: dict[tuple[str, str], DataFrame] = {}
+                if id(df) not in seen:
+                    seen[id(df)] = row_number(df)
+                self.frames[a] = seen[id(df)]
+        self._vertices: dict = {}
+        self._blocks: dict[tuple[str, str | None], Blocks] = {}
+        self._tuples: dict[str, Blocks] = {}
+        self._shared: dict = {}  # aggregate indexes by what they hold: equal copies of a table have one
         self.sums: dict[tuple[str, str], DataFrame] = {}
 
-    # weights without access by number
+    # vertices
 
-    def sent(self, c: str, p: str, frame: DataFrame | None = None) -> DataFrame:
-        """p's edge columns and `total`: what c sends to each vertex of p (equality), or to each that has partners.
+    def columns(self, alias: str) -> list[str]:
+        """What tells an alias's vertices apart."""
+        return [*self.spec.join_columns(alias), *([] if self.consolidate else ["rid"])]
 
-        frame: rows of p that may have vertices of their own; only comparisons look at p's vertices.
-        """
-        if frame is not None and self.spec.edge(c, p).ranged is not None:
-            edge = self.spec.edge(c, p)
-            rows = self.weighted(c, p).dropna(subset=edge.columns(c)).groupBy(*edge.columns(c)).agg(F.sum("w").cast(self.kind).alias("w"))
-            return self.between(rows, c, p, frame).select(*edge.columns(p), "total")
-        if (c, p) not in self.sums:
-            edge = self.spec.edge(c, p)
+    def order(self, c: str, p: str | None) -> list[str]:
+        edge = self.spec.edge(c, p).columns(c) if p else []
+        return [*edge, *(x for x in self.columns(c) if x not in edge)]
+
+    def vertices(self, alias: str) -> tuple[DataFrame, int]:
+        """An alias's vertices with n, the rows of each; and how many vertices there are."""
+        key = (id(self.frames[alias]), tuple(self.columns(alias)))
+        if key not in self._vertices:
+            v = self.scratch.cut(grouped(self.frames[alias], self.columns(alias)))
+            self._vertices[key] = v, v.count()
+        return self._vertices[key]
+
+    # weights
+
+    def source(self, c: str) -> DataFrame:
+        """c's vertices if they were made already, else its rows, as vertices of one row each."""
+        made = self._vertices.get((id(self.frames[c]), tuple(self.columns(c))))
+        columns = self.spec.join_columns(c)
+        return made[0] if made else self.frames[c].dropna(subset=columns).selectExpr(*columns, "1 AS n")
+
+    def sent(self, c: str, p: str, rows: DataFrame | None = None) -> DataFrame:
+        """p's edge columns and `total`, what c sends to each vertex of p (of `rows`, if given) that has partners."""
+        edge = self.spec.edge(c, p)
+        if edge.ranged is not None:
+            if rows is not None:
+                return self.blocks(c, p).span(rows.dropna(subset=edge.columns(p)), edge, c).where("total > 0").drop("start")
+            if (c, p) not in self.sums:
+                v = self.vertices(p)[0]
+                self.sums[c, p] = self.scratch.cut(self.blocks(c, p).span(v, edge, c, everywhere=True).where("total > 0").drop("start"))
+        elif (c, p) not in self.sums:
             own, theirs = edge.columns(c), edge.columns(p)
-            rows = self.weighted(c, p).dropna(subset=own).groupBy(*own).agg(F.sum("w").cast(self.kind).alias("w"))
-            if edge.ranged is None:
-                out = rows.select(*(F.col(a).alias(b) for a, b in zip(own, theirs, strict=True)), F.col("w").alias("total"))
-            else:
-                out = self.between(rows, c, p).select(*theirs, "total")
-            self.sums[c, p] = out
+            seen = self.weigh(c, p, self.source(c)).groupBy(*own).agg(F.sum("w").cast(self.kind).alias("total"))
+            self.sums[c, p] = seen.select(*(F.col(x).alias(y) for x, y in zip(own, theirs, strict=True)), "total")
         return self.sums[c, p]
 
+    def weigh(self, c: str, p: str | None, rows: DataFrame, part: bool = False) -> DataFrame:
+        """rows (c's columns and n) with t_k of each neighbour k but p, and `w` of the whole vertex, without those of weight 0.
+
+        part: rows are not all of c's.
+        """
+        near = [k for k in self.spec.neighbours(c) if k != p]
+        for k in near:
+            rows = rows.join(self.sent(k, c, rows if part else None).withColumnRenamed("total", f"t_{k}"), self.spec.edge(c, k).columns(c))
+        return rows.selectExpr("*", f"{self.product('n', near)} AS w")
+
+    def product(self, first: str, near: list[str]) -> str:
+        """SQL of first times the totals that some neighbours send."""
+        out = f"CAST({first} AS {self.kind})"
+        for k in near:
+            out = f"CAST({out} * t_{k} AS {self.kind})"
+        return out
+
     def weighted(self, c: str, p: str | None, frame: DataFrame | None = None) -> DataFrame:
-        """c's rows with `w`, their weight seen from p (None: c is the root)."""
-        rows = self.frames[c] if frame is None else frame
-        rows = rows.select(*dict.fromkeys([*self.spec.join_columns(c), *(["rid"] if "rid" in rows.columns else [])]))
-        w = []
-        for k in self.spec.neighbours(c):
-            if k != p:
-                rows = rows.join(self.sent(k, c, frame).withColumnRenamed("total", f"t_{k}"), self.spec.edge(c, k).columns(c))
-                w.append(F.col(f"t_{k}"))
-        return rows.withColumn("w", reduce(lambda a, b: a * b, w).cast(self.kind) if w else F.lit(1).cast(self.kind))
+        """c's rows (join columns, rid) with `w`, their weight seen from p (None: c is the root)."""
+        rows = (self.frames[c] if frame is None else frame).dropna(subset=self.spec.join_columns(c))
+        rows = rows.select(*dict.fromkeys([*self.spec.join_columns(c), *(["rid"] if "rid" in rows.columns else [])]), F.lit(1).alias("n"))
+        out = self.weigh(c, p, rows, part=frame is not None)
+        return out.select(*(x for x in rows.columns if x != "n"), "w")
 
     def size(self, root: str | None = None) -> int:
         """The number of join results."""
-        row = self.weighted(root or next(iter(self.spec.tables)), None).agg(F.sum("w")).first()
+        root = root or next(iter(self.spec.tables))
+        row = self.weigh(root, None, self.source(root)).agg(F.sum("w")).first()
         return int(row[0] or 0)
 
-    def between(self, points: DataFrame, c: str, p: str, frame: DataFrame | None = None) -> DataFrame:
-        """p's vertices with start and total in c's order, for an edge with a comparison or band."""
-        edge = self.spec.edge(c, p)
-        own, theirs = edge.columns(c), edge.columns(p)
-        _, op, _ = edge.ranged.seen_from(p)
-        v = row_number(vertices(self.frames[p] if frame is None else frame, theirs).drop("n_tuples"), out="ask")
-        value, width = F.col(theirs[-1]), edge.ranged.width
-        no = F.lit(None)
-        low, high = {
-            "band": ((0, value - F.lit(width), True), (0, value + F.lit(width), False)),
-            "<": ((0, value, True), (1, no, False)),
-            "<=": ((0, value, False), (1, no, False)),
-            ">": ((-1, no, False), (0, value, False)),
-            ">=": ((-1, no, False), (0, value, True)),
-        }[op]
-        sides = [
-            v.select(*(F.col(a).alias(b) for a, b in zip(theirs[:-1], own[:-1], strict=True)), F.lit(end).alias("end"), val.cast(points.schema[own[-1]].dataType).alias("value"), F.lit(closed).alias("closed"), "ask", F.lit(i).alias("bound"))
-            for i, (end, val, closed) in enumerate((low, high))
-        ]
-        found = cumulative(points, sides[0].unionByName(sides[1]), own, self.kind)
-        both = found.groupBy("ask").agg(F.min(F.when(F.col("bound") == 0, F.col("before"))).alias("start"), F.max(F.when(F.col("bound") == 1, F.col("before"))).alias("stop"))
-        return cut(v.join(both, "ask").select(*theirs, "start", (F.col("stop") - F.col("start")).cast(self.kind).alias("total")).where("total > 0"))
+    def all_messages(self) -> dict[tuple[str, str], DataFrame]:
+        """The messages of all directed edges: two for each edge, enough for every root."""
+        return {(c, p): self.sent(c, p) for e in self.spec.edges for c, p in ((e.a, e.b), (e.b, e.a))}
+
+    # aggregate indexes
+
+    def signature(self, c: str, p: str | None) -> tuple:
+        """What the aggregate index of c seen from p is made of."""
+        below = [(tuple((*q.seen_from(c), q.width) for q in self.spec.edge(c, k).preds), self.signature(k, c)) for k in self.spec.neighbours(c) if k != p]
+        return (id(self.frames[c]), tuple(self.order(c, p)), tuple(below))
+
+    def blocks(self, c: str, p: str | None) -> Blocks:
+        """The aggregate index of c's vertices seen from p (None: as the root)."""
+        if (c, p) not in self._blocks:
+            mark = self.signature(c, p)
+            if mark not in self._shared:
+                v, count = self.vertices(c)
+                rows = v
+                if any(k != p for k in self.spec.neighbours(c)):
+                    w = self.weigh(c, p, v)
+                    if self.whole:
+                        rows = v.join(w.select(*self.columns(c), "w"), self.columns(c), "left").selectExpr(*self.columns(c), "n", "ids", f"coalesce(w, CAST(0 AS {self.kind})) AS w")
+                    else:
+                        rows = w
+                else:
+                    rows = v.selectExpr("*", "n AS w")
+                self._shared[mark] = Blocks.build(rows, self.order(c, p), self.scratch, self.kind, count)
+            self._blocks[c, p] = self._shared[mark].clone()
+        return self._blocks[c, p]
+
+    def tuples(self, c: str) -> Blocks:
+        """The aggregate index of c's rows within its vertices: row w weighs 1."""
+        if c not in self._tuples:
+            order = [*self.spec.join_columns(c), "rid"]
+            mark = (id(self.frames[c]), tuple(order), "rows")
+            if mark not in self._shared:
+                rows = self.frames[c].dropna(subset=order[:-1]).selectExpr(*order, "1 AS n", "1 AS w")
+                self._shared[mark] = Blocks.build(rows, order, self.scratch, self.kind)
+            self._tuples[c] = self._shared[mark].clone()
+        return self._tuples[c]
 
     # access by number
 
-    def prefix(self, c: str, p: str | None, frame: DataFrame | None = None) -> Prefix:
-        """c's rows seen from p in order, each with its weight and, for each further neighbour k, t_k and s_k."""
-        if (c, p) in self.prefixes and frame is None:
-            return self.prefixes[c, p]
-        rows = (self.frames[c] if frame is None else frame).select(*dict.fromkeys([*self.spec.join_columns(c), "rid"]))
-        w = []
-        for k in self.spec.neighbours(c):
-            if k != p:
-                m = self.message(k, c, frame).withColumnsRenamed({"total": f"t_{k}", "start": f"s_{k}"})
-                rows = rows.join(m, self.spec.edge(c, k).columns(c))
-                w.append(F.col(f"t_{k}"))
-        rows = rows.withColumn("w", reduce(lambda a, b: a * b, w).cast(self.kind) if w else F.lit(1).cast(self.kind))
-        edge = self.spec.edge(c, p).columns(c) if p else []
-        order = [*edge, *(x for x in self.spec.join_columns(c) if x not in edge), "rid"]
-        out = build(rows.dropna(subset=edge) if edge else rows, order, self.kind)
-        if frame is None:
-            self.prefixes[c, p] = out
-        return out
+    def locate(self, a: str, p: str | None, state: DataFrame, number: str, own: tuple[Blocks, Blocks | None] | None = None) -> DataFrame:
+        """state with a's vertex v_<a> that covers `number`, its row rid_<a>, the t (and s) of its children, and `rem`.
 
-    def message(self, c: str, p: str, frame: DataFrame | None = None) -> DataFrame:
-        """p's edge columns with start and total of its joining rows in c's prefix table. frame: as for sent()."""
-        if frame is not None and self.spec.edge(c, p).ranged is not None:
-            return self.between(self.prefix(c, p).rows.select(*self.spec.edge(c, p).columns(c), "w"), c, p, frame)
-        if (c, p) not in self.messages:
-            edge, rows = self.spec.edge(c, p), self.prefix(c, p).rows
-            own, theirs = edge.columns(c), edge.columns(p)
-            if edge.ranged is None:
-                out = rows.groupBy(*own).agg(F.min("lo").alias("start"), F.sum("w").cast(self.kind).alias("total"))
-                out = out.select(*(F.col(a).alias(b) for a, b in zip(own, theirs, strict=True)), "start", "total")
+        Behind an equality edge the number counts within the rows of the key k_<a>, which are c_<a> many; keys of more
+        rows than a block has are searched like numbers of the whole index.
+        """
+        blocks, tuples = own or (self.blocks(a, p), None)
+        kids = [k for k in self.spec.neighbours(a) if k != p]
+        most, keep = few(state), [*self.columns(a), "n", "ids"]
+        if p is None or self.spec.edge(a, p).ranged is not None:
+            found = blocks.locate(state, number, keep, small=most is not None)
+        else:
+            found = self.within(blocks, state, f"k_{a}", self.spec.edge(a, p).columns(a), f"c_{a}", number, keep).drop(f"k_{a}", f"c_{a}")
+        state = self.scratch.cut(found.withColumnRenamed("hit", f"v_{a}"), most)
+        if kids:
+            state = self.scratch.cut(self.below(a, kids, state), most)
+        if not self.consolidate:
+            return state.selectExpr("*", f"v_{a}.rid AS rid_{a}")
+        others = [c for c in state.columns if c != "rem"]
+        each, columns = self.product("1", kids), self.spec.join_columns(a)
+        state = state.selectExpr(*others, f"struct({', '.join(f'v_{a}.{c}' for c in columns)}) AS vertex", f"v_{a}.n AS n", f"{div('rem', each, self.kind)} AS nth", f"CAST(rem % {each} AS {self.kind}) AS held")
+        # a vertex of one row needs no search for it
+        single = state.where("n = 1").selectExpr(*others, "held AS rem", f"v_{a}.ids AS rid_{a}")
+        many = state.where("n > 1")
+        if most is not None:
+            left = sum(v > 1 for (v,) in state.select("n").collect())
+            if not left:
+                single._rows = most
+                return single
+            many._rows = left
+        found = self.within(tuples or self.tuples(a), many, "vertex", columns, "n", "nth", ["rid"])
+        return self.scratch.cut(single.unionByName(found.selectExpr(*others, "held AS rem", f"hit.rid AS rid_{a}")), most)
+
+    def within(self, blocks: Blocks, state: DataFrame, key: str, own: list[str], rows: str, number: str, keep: list[str]) -> DataFrame:
+        """state without `number`, with `hit` and `rem` of the row of the key that covers it; `rows` says how many rows the key has."""
+        most = few(state)
+        usual, hot = state.where(f"{rows} <= {BLOCK_ROWS}"), state.where(f"{rows} > {BLOCK_ROWS}")
+        usual._rows = hot._rows = most
+        out = blocks.pick(usual, key, own, number, keep)
+        if most is not None and not any(r > BLOCK_ROWS for (r,) in state.select(rows).collect()):
+            return out
+        names = hot.select(f"{key}.*").columns
+        asked = hot.selectExpr("*", *(f"{key}.{c} AS {o}" for c, o in zip(names, own, strict=True)), "0 AS fa", "-1 AS fb")
+        first = blocks.before(asked, own, small=most is not None).selectExpr(*(c for c in hot.columns if c != number), f"CAST({number} + before AS {self.kind}) AS {number}")
+        return out.unionByName(blocks.locate(self.scratch.cut(first, most), number, keep, small=most is not None))
+
+    def below(self, a: str, kids: list[str], state: DataFrame, starts: bool = False) -> DataFrame:
+        """state with t_k, what the rows of each child k weigh that join v_<a>.
+
+        With s_k, where they start in the child's order, for comparisons and bands (starts: for all edges); else with
+        k_k, the key, and c_k, how many vertices it has.
+        """
+        most = few(state)
+        for k in kids:
+            edge = self.spec.edge(a, k)
+            theirs = edge.columns(a)
+            asked = state.selectExpr(*(f"v_{a}.{c} AS {c}" for c in theirs))
+            asked._rows = most
+            if starts or edge.ranged is not None:
+                m = self.blocks(k, a).span(asked, edge, k, small=most is not None)
+                m = m.selectExpr(*(f"{c} AS _{c}" for c in theirs), f"start AS s_{k}", f"total AS t_{k}")
+                more = []
             else:
-                out = self.between(rows.select(*own, "w"), c, p)
-            self.messages[c, p] = out
-        return self.messages[c, p]
-
-    def all_messages(self) -> dict[tuple[str, str], DataFrame]:
-        """The messages of all directed edges: two for each edge, enough for every root."""
-        return {(c, p): self.sent(c, p) for e in self.spec.edges for c, p in ((e.a, e.b), (e.b, e.a))}
-
-    def decode(self, positions: DataFrame, root: str | None = None, frame: DataFrame | None = None) -> DataFrame:
-        """positions (pos, l) with rid_<alias> of the l-th join result. frame: the root's rows, if not all of them."""
+                m = self.blocks(k, a).totals(asked, theirs, edge.columns(k))
+                m = m.selectExpr(*(f"{c} AS _{c}" for c in theirs), f"total AS t_{k}", f"rows AS c_{k}")
+                more = [f"struct({', '.join(f'_{c}' for c in theirs)}) AS k_{k}"]
+            state = state.join(m, F.expr(" AND ".join(f"v_{a}.{c} = _{c}" for c in theirs))).selectExpr("*", *more).drop(*(f"_{c}" for c in theirs))
+            if k != kids[-1] and most is not None:
+                state = self.scratch.cut(state, most)
+        return state
+
+    def decode(self, positions: DataFrame, root: str | None = None, own: tuple[Blocks, Blocks | None] | None = None) -> DataFrame:
+        """positions (pos, l) with rid_<alias> of the l-th join result. own: the root's indexes, if not over all its rows."""
         tree = root_at(self.spec, root or next(iter(self.spec.tables)))
-        return decode(tree, lambda c: self.prefix(c, tree.parent[c], frame if c == tree.root else None), positions)
+        most = few(positions)
+        state = positions.withColumnRenamed("l", f"x_{tree.root}")
+        state._rows = most
+        for a in tree.walk():
+            kids = tree.children[a]
+            state = self.locate(a, tree.parent[a], state, f"x_{a}", own if a == tree.root else None)
+            digits, rem = [], "rem"
+            for k in kids:
+                digits.append(f"CAST({rem} % t_{k}{f' + s_{k}' if self.spec.edge(a, k).ranged is not None else ''} AS {self.kind}) AS x_{k}")
+                rem = f"({div(rem, f't_{k}', self.kind)})"
+            gone = {"rem", f"v_{a}", *(f"{s}_{k}" for k in kids for s in "st")}
+            state = state.selectExpr(*(c for c in state.columns if c not in gone), *digits)
+            if most is None:
+                state = self.scratch.cut(state)
+            state._rows = most
+        return state
 
     def rank(self, rids: DataFrame, root: str | None = None) -> DataFrame:
         """rids (rid_<alias> columns of join results) with `l`, each one's number: the inverse of decode().
@@ -165,49 +284,40 @@ class JoinIndex:
         Rows that are no join results are dropped by the joins or get a number that decodes to another result.
         """
         tree = root_at(self.spec, root or next(iter(self.spec.tables)))
-        out = rids
+        out = self.scratch.cut(rids)
+        most = out.count()
+        most = most if most <= LOCAL_ROWS else None
+        small = most is not None
         for a in tree.walk():
-            known = [F.col("rid").alias(f"rid_{a}"), F.col("lo").alias(f"lo_{a}"), *(F.col(f"{s}_{k}") for k in tree.children[a] for s in "st")]
-            out = cut(self.prefix(a, tree.parent[a]).rows.select(*known).join(F.broadcast(out), f"rid_{a}"))
-
-        def number(a: str):
-            inner = F.lit(0).cast(self.kind)
+            p, columns = tree.parent[a], self.spec.join_columns(a)
+            known = self.frames[a].selectExpr(f"struct({', '.join([*columns, 'rid'])}) AS v_{a}", f"rid AS rid_{a}")
+            out = self.scratch.cut(known.join(out, f"rid_{a}"), most)
+            bound = lambda names: [f"v_{a}.{c} AS {c}" for c in names] + ["0 AS fa", "-1 AS fb"]  # noqa: E731, B023
+            order = self.order(a, p)
+            out = self.scratch.cut(self.blocks(a, p).before(out.selectExpr("*", *bound(order)), order, f"lo_{a}", small=small), most)
+            nth = "0"
+            if self.consolidate:
+                out = self.scratch.cut(self.tuples(a).before(out.selectExpr("*", *bound(columns)), columns, "first", small=small), most)
+                out = self.scratch.cut(self.tuples(a).before(out.selectExpr("*", *bound([*columns, "rid"])), [*columns, "rid"], "nth", small=small), most)
+                nth = "nth - first"
+            out = self.below(a, tree.children[a], out, starts=True)
+            out = self.scratch.cut(out.selectExpr(*(c for c in out.columns if c not in ("nth", "first", f"v_{a}")), f"CAST({nth} AS {self.kind}) AS nth_{a}", f"{self.product('1', tree.children[a])} AS each_{a}"), most)
+
+        def number(a: str) -> str:
+            inner = f"CAST(0 AS {self.kind})"
             for k in reversed(tree.children[a]):
-                inner = (number(k) - F.col(f"s_{k}") + F.col(f"t_{k}") * inner).cast(self.kind)
-            return F.col(f"lo_{a}") + inner
+                inner = f"CAST({number(k)} - s_{k} + t_{k} * {inner} AS {self.kind})"
+            return f"(lo_{a} + nth_{a} * each_{a} + {inner})"
 
-        return out.select(*rids.columns, number(tree.root).cast(self.kind).alias("l"))
+        return out.selectExpr(*rids.columns, f"CAST({number(tree.root)} AS {self.kind}) AS l")
 
     def materialise(self, rids: DataFrame) -> DataFrame:
-        """The result rows (columns alias__column) of rid rows; rids has at most as many rows as were asked for."""
+        """The result rows (columns alias__column) of rid rows. Spark broadcasts rids if they are small, else both sides are shuffled."""
         out = rids
         for a in self.spec.tables:
             payload = self.frames[a].select(*(F.col(c).alias(f"{a}__{c}") for c in self.spec.tables[a].columns if c != "rid"), F.col("rid").alias(f"rid_{a}"))
-            out = payload.join(F.broadcast(out), f"rid_{a}")
+            out = payload.join(out, f"rid_{a}")
         return out.drop(*(f"rid_{a}" for a in self.spec.tables))
 
     def get(self, positions: DataFrame, root: str | None = None) -> DataFrame:
         return self.materialise(self.decode(positions, root))
-
-
-def quotient(x, y, kind: str):
-    return (x - x % y) / y if kind != "long" else F.floor(x / y)
-
-
-def decode(tree: QueryTree, prefix, positions: DataFrame) -> DataFrame:
-    """Walk down the tree: locate the row, then one digit of the remainder for each child, the first listed first."""
-    state = positions.withColumnRenamed("l", f"x_{tree.root}")
-    for a in tree.walk():
-        kids = tree.children[a]
-        keep = ["rid", *(f"{s}_{k}" for k in kids for s in "ts")]
-        state = prefix(a).locate(state, f"x_{a}", keep)
-        kind = state.schema[f"x_{a}"].dataType.simpleString()
-        rem = f"(x_{a} - hit.lo)"
-        state = state.withColumn("rem", F.expr(rem).cast(kind)).withColumn(f"rid_{a}", F.col("hit.rid"))
-        for k in kids:
-            t = F.col(f"hit.t_{k}")
-            state = state.withColumn(f"x_{k}", (F.col("rem") % t + F.col(f"hit.s_{k}")).cast(kind))
-            rest = F.expr(f"rem div hit.t_{k}") if kind == "bigint" else (F.col("rem") - F.col("rem") % t) / t
-            state = state.withColumn("rem", rest.cast(kind))
-        state = cut(state.drop("hit", "rem", f"x_{a}"))
-    return state

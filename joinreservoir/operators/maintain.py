@@ -3,8 +3,8 @@
 An insert batch is taken alias by alias: the new results of alias i are those of its new rows with the new contents
 of the aliases before and the old contents of those behind it, so each is counted once, and with i as the root they
 are one range of numbers. The reservoir says which numbers of the range to take; only those are built. Deleted rows
-purge the sample, which is refilled by draws from the index. Messages along the directed edges are changed by signed
-sums over the keys that a batch touches.
+purge the sample, which is refilled by draws from the index. A change of rows is told along the directed edges as
+signed weights of the vertices that it reaches, for every kind of edge, and appended to the aggregate indexes.
 
 Base rows carry `rid`, unique in their table. The sample is (slot, rid_<alias>...) of at most m rows (Bernoulli: p W).
 """
@@ -13,168 +13,230 @@ from __future__ import annotations
 
 import random
 from collections import Counter
-from functools import reduce
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.spec import QuerySpec, SynopsisSpec
 from ..plans.tree import root_at
+from .blocks import COMPACT_AFTER, LOCAL_ROWS, Blocks, few
 from .draw import positions_frame
-from .index import JoinIndex
-from .prefix import cut
+from .index import JoinIndex, grouped
 from .reservoir import reservoir
 
 
-#: Changes of a table that are kept beside it before they are written into it.
-COMPACT_AFTER = 8
+class LiveIndex(JoinIndex):
+    """A join index that follows signed changes of the tables.
 
+    all_roots=False keeps only the weights of one root (the ablation): the indexes of another root are then made anew
+    whenever a row of that alias comes, and forgotten at the next change.
+    """
 
-class LiveIndex(JoinIndex):
-    """A join index whose messages follow signed changes of the tables. Queries with comparisons rebuild them instead."""
+    whole = True
 
-    def __init__(self, spec: QuerySpec, kind: str = "long"):
-        super().__init__(spec, kind)
+    def __init__(self, spec: QuerySpec, kind: str = "long", root: str | None = None, consolidate: bool = True, all_roots: bool = True):
+        super().__init__(spec, kind, consolidate=consolidate)
         self.counters: Counter = Counter()
-        self.pending: Counter = Counter()
-        self.incremental = all(e.ranged is None for e in spec.edges)
-        if self.incremental:
-            for m, df in self.all_messages().items():
-                self.sums[m] = cut(df)
-
-    def forget(self) -> None:
-        self.prefixes.clear()
-        self.messages.clear()
-        if not self.incremental:
-            self.sums.clear()
-
-    def change(self, alias: str, rows: DataFrame, sign: int) -> None:
-        """Add (1) or take away (-1) rows of an alias, and tell all edges that lead away from it."""
-        if self.incremental:
-            for p in self.spec.neighbours(alias):
-                own, theirs = self.spec.edge(alias, p).columns(alias), self.spec.edge(alias, p).columns(p)
-                d = self.weighted(alias, p, rows).dropna(subset=own).groupBy(*own).agg((F.sum("w") * sign).cast(self.kind).alias("total"))
-                self._tell(alias, p, cut(d.select(*(F.col(a).alias(b) for a, b in zip(own, theirs, strict=True)), "total")))
+        #: The written tables that each alias's frame reads beside its own.
+        self.pending: dict[str, list[str]] = {a: [] for a in spec.tables}
+        self.root = root or next(iter(spec.tables))
+        tree = root_at(spec, self.root)
+        self.kept = {(a, tree.parent[a]) for a in tree.walk()}
+        if all_roots:
+            self.kept |= {(p, a) for a, p in self.kept if p is not None}
+        for c, p in self.kept:
+            self.blocks(c, p)
+        if consolidate:
+            for a in spec.tables:
+                self.tuples(a)
+        self.sums.clear()
+
+    def size(self, root: str | None = None) -> int:
+        return self.blocks(root or self.root, None).total
+
+    def delta(self, alias: str, rows: DataFrame, sign: int, most: int) -> DataFrame:
+        """The vertices of some rows (at most `most`; n times sign) with t_k of every neighbour, 0 where one sends nothing."""
+        v = self.scratch.cut(grouped(rows, self.columns(alias)).selectExpr(*self.columns(alias), f"n * {sign} AS n", "ids"), most)
+        return self.scratch.cut(self.received(alias, v, set()), most)
+
+    def others(self, c: str, without: set[str]) -> list[str]:
+        return [k for k in self.spec.neighbours(c) if k not in without]
+
+    def received(self, c: str, v: DataFrame, without: set[str]) -> DataFrame:
+        """v with t_k of c's neighbours but some."""
+        for k in self.others(c, without):
+            edge = self.spec.edge(c, k)
+            theirs = edge.columns(c)
+            asked = v.select(*theirs)
+            asked._rows = few(v)
+            m = self.blocks(k, c).totals(asked, theirs, edge.columns(k)) if edge.ranged is None else self.blocks(k, c).span(asked, edge, k, small=few(v) is not None)
+            v = v.join(m.selectExpr(*theirs, f"total AS t_{k}"), theirs, "left").fillna(0, [f"t_{k}"]) if self.kind == "long" else v.join(m.selectExpr(*theirs, f"total AS t_{k}"), theirs, "left").withColumn(f"t_{k}", F.expr(f"coalesce(t_{k}, CAST(0 AS {self.kind}))"))
+            v._rows = few(asked)
+        return v
+
+    def present(self, alias: str, rows: DataFrame) -> DataFrame:
+        """Join columns and rid of those rows that are in the table and can have partners."""
+        order = [*self.spec.join_columns(alias), "rid"]
+        if self.consolidate and set(order) <= set(rows.columns):
+            return self.tuples(alias).matching(rows.dropna(subset=order).select(*order), order, order).where("n > 0").select(*order)
+        return self.frames[alias].join(rows.select("rid"), "rid", "left_semi").dropna(subset=order).select(*order)
+
+    def change(self, alias: str, rows: DataFrame, v: DataFrame, sign: int, most: int, named: DataFrame | None = None) -> None:
+        """Add (1) or take away (-1) rows of an alias, v being their delta(), and tell all edges that lead away from it.
+
+        named: the rids to take away from the table, if not only those of rows.
+        """
+        if self.consolidate:
+            order = self.tuples(alias).order
+            self.counters["rows_appended"] += self.tuples(alias).append(rows.dropna(subset=order[:-1]).selectExpr(*order, f"{sign} AS n", "CAST(0 AS BIGINT) AS ids", f"{sign} AS w"), most)
+        told = []
+        for p in [*self.spec.neighbours(alias), None]:
+            if (alias, p) in self.kept:
+                w = v.selectExpr(*self.columns(alias), "n", "ids", f"{self.product('n', self.others(alias, {p}))} AS w")
+                self._append(alias, p, w, few(v))
+                if p is not None:
+                    told.append((p, self._sum(alias, p, w, few(v))))
+        for p, d in told:
+            if d is not None:
+                self._tell(alias, p, d)
+        self._forget()
         columns = self.frames[alias].columns
         if sign > 0:
             self.frames[alias] = self.frames[alias].unionByName(rows.select(*columns))
         else:
-            self.frames[alias] = self.frames[alias].join(rows.select("rid"), "rid", "left_anti").select(*columns)
+            self.frames[alias] = self.frames[alias].join((rows if named is None else named).select("rid"), "rid", "left_anti").select(*columns)
         # the tables' changes are read along with them, and folded in from time to time
-        self.pending[alias] += 1
-        if self.pending[alias] >= COMPACT_AFTER:
-            self.frames[alias], self.pending[alias] = cut(self.frames[alias]), 0
-        self.forget()
+        self.pending[alias].append(getattr(rows if named is None else named, "_written_at", ""))
+        if len(self.pending[alias]) > COMPACT_AFTER:
+            self.frames[alias] = self.scratch.cut(self.frames[alias])
+            self.pending[alias] = [self.frames[alias]._written_at]
+
+    def _forget(self) -> None:
+        """What depends on the tables and isn't kept up."""
+        self._vertices.clear()
+        self._shared.clear()
+        self.sums.clear()
+        for e in [e for e in self._blocks if e not in self.kept]:
+            del self._blocks[e]
+
+    def _append(self, c: str, p: str | None, rows: DataFrame, most: int | None) -> None:
+        self.counters["rows_appended"] += self.blocks(c, p).append(rows, most)
+
+    def _listens(self, p: str, c: str) -> list[str | None]:
+        """For whom p's weights depend on what c sends: further neighbours, None for p as the root."""
+        return [q for q in [*self.spec.neighbours(p), None] if q != c and (p, q) in self.kept]
+
+    def _sum(self, c: str, p: str, rows: DataFrame, most: int | None) -> DataFrame | None:
+        """The change of c's weights for each combination of its edge columns; None if nothing depends on it."""
+        if not self._listens(p, c):
+            return None
+        own = self.spec.edge(c, p).columns(c)
+        return self.scratch.cut(rows.groupBy(*own).agg(F.expr(f"CAST(sum(w) AS {self.kind}) AS w")).where("w <> 0"), most)
 
     def _tell(self, c: str, p: str, change: DataFrame) -> None:
-        keys = change.columns[:-1]
-        self.counters["keys_touched"] += change.count()
-        further = []
-        for q in self.spec.neighbours(p):
-            if q != c:
-                rows = self.frames[p].join(change.withColumnRenamed("total", "_d"), keys)
-                w = [F.col("_d")]
-                for k in self.spec.neighbours(p):
-                    if k not in (c, q):
-                        rows = rows.join(self.sums[k, p].withColumnRenamed("total", f"t_{k}"), self.spec.edge(p, k).columns(p))
-                        w.append(F.col(f"t_{k}"))
-                own, theirs = self.spec.edge(p, q).columns(p), self.spec.edge(p, q).columns(q)
-                rows = rows.withColumn("dw", reduce(lambda a, b: a * b, w)).dropna(subset=own)
-                d = rows.groupBy(*own).agg(F.sum("dw").cast(self.kind).alias("total")).where("total <> 0")
-                further.append((q, cut(d.select(*(F.col(a).alias(b) for a, b in zip(own, theirs, strict=True)), "total"))))
-        merged = self.sums[c, p].unionByName(change).groupBy(*keys).agg(F.sum("total").cast(self.kind).alias("total")).where("total <> 0")
-        self.sums[c, p] = cut(merged)
-        for q, d in further:
+        """Pass on a change of what c sends (c's edge columns, w) to the vertices of p that it reaches."""
+        n = few(change) if few(change) is not None else change.count()
+        self.counters["keys_touched"] += n
+        if not n:
+            return
+        edge = self.spec.edge(c, p)
+        own, theirs = edge.columns(c), edge.columns(p)
+        listens = self._listens(p, c)
+        seen = self.blocks(p, c if (p, c) in self.kept else listens[0])
+        change._rows = few(change)
+        if edge.ranged is None:
+            rows = seen.matching(change.select(*own) if few(change) is None else _known(change.select(*own), n), own, theirs) if (p, c) in self.kept else seen.rows()
+            dt = change.selectExpr(*(f"{x} AS {y}" for x, y in zip(own, theirs, strict=True)), "w AS dt")
+        else:
+            rows = self.scratch.cut((seen.near(change, edge, p) if (p, c) in self.kept else seen.rows()).where("n > 0").select(*self.columns(p), "n"))
+            small = Blocks.build(change.selectExpr(*own, "1 AS n", "w"), own, self.scratch, self.kind, n)
+            dt = small.span(rows, edge, c, everywhere=True).where("total <> 0").selectExpr(*theirs, "total AS dt")
+        hit = self.scratch.cut(rows.where("n > 0").select(*self.columns(p), "n").join(dt, theirs))
+        reached = hit.count()
+        self.counters["vertices_touched"] += reached
+        if not reached:
+            return
+        hit = self.scratch.cut(self.received(p, _known(hit, reached), {c}), reached)
+        told = []
+        for q in listens:
+            w = hit.selectExpr(*self.columns(p), "CAST(0 AS BIGINT) AS n", "CAST(0 AS BIGINT) AS ids", f"CAST({self.product('n', self.others(p, {c, q}))} * dt AS {self.kind}) AS w")
+            self._append(p, q, w, few(hit))
+            if q is not None and (d := self._sum(p, q, w, few(hit))) is not None:
+                told.append((q, d))
+        for q, d in told:
             self._tell(p, q, d)
 
-    def walk(self, positions: DataFrame, root: str, frame: DataFrame) -> DataFrame:
-        """decode() for a small root frame, with running sums over the touched keys alone instead of prefix tables."""
-        if not self.incremental:
-            return self.decode(positions, root, frame)
-        tree = root_at(self.spec, root)
-        state = positions.withColumnRenamed("l", f"x_{root}")
-        for a in tree.walk():
-            p, kids = tree.parent[a], tree.children[a]
-            rows = self.frames[a] if p else frame
-            if p:
-                keys = self.spec.edge(a, p).columns(a)
-                wanted = F.broadcast(state.select(*(F.col(f"k_{a}_{i}").alias(c) for i, c in enumerate(keys))).distinct())  # a key for each position at most
-                rows = rows.join(wanted, keys, "left_semi")
-            else:
-                keys = []
-            rows = rows.select(*dict.fromkeys([*self.spec.join_columns(a), "rid"]))
-            w = []
-            for k in kids:
-                rows = rows.join(self.sums[k, a].withColumnRenamed("total", f"t_{k}"), self.spec.edge(a, k).columns(a))
-                w.append(F.col(f"t_{k}"))
-            rows = rows.withColumn("w", reduce(lambda x, y: x * y, w).cast(self.kind) if w else F.lit(1).cast(self.kind))
-            order = Window.partitionBy(*keys).orderBy(*(c for c in self.spec.join_columns(a) if c not in keys), "rid")
-            rows = rows.withColumn("hi", F.sum("w").over(order.rowsBetween(Window.unboundedPreceding, 0)))
-            at = F.col(f"x_{a}")
-            on = [F.col(f"k_{a}_{i}") == F.col(f"b.{c}") for i, c in enumerate(keys)]
-            hit = state.join(rows.alias("b"), reduce(lambda x, y: x & y, [*on, (at < F.col("b.hi")) & (at >= F.col("b.hi") - F.col("b.w"))]))
-            rem = (at - (F.col("b.hi") - F.col("b.w"))).cast(self.kind)
-            out = hit.withColumn("rem", rem).withColumn(f"rid_{a}", F.col("b.rid"))
-            for k in kids:
-                t = F.col(f"b.t_{k}")
-                out = out.withColumn(f"x_{k}", (F.col("rem") % t).cast(self.kind))
-                out = out.withColumn("rem", (F.expr(f"rem div b.t_{k}") if self.kind == "long" else (F.col("rem") - F.col("rem") % t) / t).cast(self.kind))
-                for i, c in enumerate(self.spec.edge(a, k).columns(a)):
-                    out = out.withColumn(f"k_{k}_{i}", F.col(f"b.{c}"))
-            keep = [c for c in state.columns if c != f"x_{a}" and not c.startswith(f"k_{a}_")]
-            state = cut(out.select(*keep, f"rid_{a}", *(f"x_{k}" for k in kids), *(f"k_{k}_{i}" for k in kids for i, _ in enumerate(self.spec.edge(a, k).columns(a)))))
-        return state
+    def written(self) -> set[str]:
+        """The folders that the index still reads."""
+        out = {p for written in self.pending.values() for p in written}
+        for b in [*self._blocks.values(), *self._tuples.values()]:
+            out |= b.folders()
+        return out
+
+
+def _known(df: DataFrame, rows: int) -> DataFrame:
+    """df as a frame of so many rows, if they are few."""
+    if rows <= LOCAL_ROWS:
+        df._rows = rows
+    return df
 
 
 class JoinSynopsis:
-    def __init__(self, spec: QuerySpec, synopsis: SynopsisSpec, kind: str = "long", skips: bool = True, walk: str = "keys"):
-        """walk: 'keys' sums over the keys that new results touch, 'prefix' uses prefix tables (for very frequent keys)."""
-        self.index, self.synopsis, self.by_keys = LiveIndex(spec, kind), synopsis, walk == "keys"
+    def __init__(self, spec: QuerySpec, synopsis: SynopsisSpec, kind: str = "long", skips: bool = True, root: str | None = None, consolidate: bool = True, all_roots: bool = True, index: LiveIndex | None = None):
+        self.index, self.synopsis = index or LiveIndex(spec, kind, root, consolidate, all_roots), synopsis
         self.aliases = list(spec.tables)
         self.random = random.Random(synopsis.seed * 7919 + 1)
         self.reservoir = reservoir(synopsis.kind, synopsis.m, synopsis.p, synopsis.seed, skips=skips)
-        self.serial, self.version = 0, 0
+        self.version = 0
         self.counters = self.index.counters
-        spark = next(iter(spec.tables.values())).sparkSession
-        self.sample = spark.createDataFrame([], "slot long, " + ", ".join(f"rid_{a} long" for a in self.aliases))
+        self.scratch = self.index.scratch
+        self.sample = self.scratch.spark.createDataFrame([], "slot long, " + ", ".join(f"rid_{a} long" for a in self.aliases))
+        #: The most rows of a sample of fixed size.
+        self.most = None if synopsis.kind == "bernoulli" else synopsis.m
         self.size = 0
         # what is there already is a stream of results under one root
-        self._extend(self.aliases[0], None)
+        if index is None:
+            self._extend(self.index.root, self.index.blocks(self.index.root, None).total, None)
 
-    def _extend(self, alias: str, delta: DataFrame | None) -> int:
-        """Offer the results of alias's new rows (None: all rows) to the reservoir and build those that are taken."""
-        frame = self.index.frames[alias] if delta is None else delta
-        got = self.index.weighted(alias, None, frame).agg(F.sum("w")).first()[0]
-        new = int(got or 0)
+    def _extend(self, alias: str, new: int, own: tuple[Blocks, Blocks | None] | None) -> None:
+        """Offer results 0 to new - 1 of alias's new rows (None: of all rows) to the reservoir and build those that are taken."""
         base = self.reservoir.seen
-        taken = self.reservoir.offer(new)
-        if taken:
-            slots, at = list(taken), [taken[s] - base for s in taken]
-            if self.synopsis.kind == "bernoulli":
-                slots = list(range(self.serial, self.serial + len(at)))
-                self.serial += len(at)
-            spark = frame.sparkSession
-            named = F.broadcast(spark.createDataFrame(list(zip(range(len(slots)), slots)), "pos long, slot long"))
-            numbers = positions_frame(self.index, at)
-            rows = self.index.walk(numbers, alias, frame) if self.by_keys and delta is not None else self.index.decode(numbers, alias, delta)
-            rows = rows.join(named, "pos").select("slot", *(f"rid_{a}" for a in self.aliases))
+        if self.synopsis.kind == "bernoulli":
+            numbers = self.reservoir.frame(self.scratch.spark, new, self.index.kind)
+            named = None
+            self.counters["rows_materialised"] += self.reservoir.taken
+        else:
+            taken = self.reservoir.offer(new)
+            at = [taken[s] - base for s in taken]
+            numbers = positions_frame(self.index, at) if taken else None
+            named = self.scratch.spark.createDataFrame(list(enumerate(taken)), "pos long, slot long") if taken else None
             self.counters["rows_materialised"] += len(at)
-            self.sample = cut(self.sample.join(rows.select("slot"), "slot", "left_anti").unionByName(rows))
+        if numbers is not None and new:
+            rows = self.index.decode(numbers, alias, own)
+            rows = rows.withColumn("slot", F.col("pos") + base) if named is None else rows.join(named, "pos")
+            rows = rows.select("slot", *(f"rid_{a}" for a in self.aliases))
+            held = self.sample if named is None else self.sample.join(named.select("slot"), "slot", "left_anti")
+            self.sample = self.scratch.cut(held.unionByName(rows), self.most)
         self.size += new
-        return new
 
     def apply(self, inserts: dict[str, DataFrame] | None = None, deletes: dict[str, DataFrame] | None = None) -> dict[str, int]:
         """One batch: deletes (frames with rid), refill, inserts (frames with the table's columns and rid).
 
-        Rows that are inserted and deleted in the same batch should be left out by the caller (see updates.normalise).
+        Deletes that also carry the join columns spare a search of the table for them. Rows that are inserted and
+        deleted in the same batch should be left out by the caller (see normalise).
         """
         counts = {}
+        mark = len(self.scratch.written)
+        index = self.index
         for a in self.aliases:
             if deletes and a in deletes:
-                gone = cut(self.index.frames[a].join(deletes[a].select("rid").distinct(), "rid", "left_semi"))
-                lost = int(self.index.weighted(a, None, gone).agg(F.sum("w")).first()[0] or 0)
-                self.index.change(a, gone, -1)
-                self.sample = cut(self.sample.join(gone.select(F.col("rid").alias(f"rid_{a}")), f"rid_{a}", "left_anti").select(*self.sample.columns))
+                named = self.scratch.cut(deletes[a].dropDuplicates(["rid"]))
+                most = named.count()
+                gone = self.scratch.cut(index.present(a, named), most)
+                v = index.delta(a, gone, -1, most)
+                lost = -int(v.agg(F.expr(f"sum({index.product('n', index.others(a, set()))})")).first()[0] or 0)
+                index.change(a, gone, v, -1, most, named)
+                self.sample = self.scratch.cut(self.sample.join(named.selectExpr(f"rid AS rid_{a}"), f"rid_{a}", "left_anti").select(*self.sample.columns), self.most)
                 self.size -= lost
                 counts[f"lost_{a}"] = lost
         if deletes:
@@ -183,18 +245,25 @@ class JoinSynopsis:
                 self._refill()
         for a in self.aliases:
             if inserts and a in inserts:
-                rows = cut(inserts[a])
-                counts[f"new_{a}"] = self._extend(a, rows)
-                self.index.change(a, rows, 1)
+                rows = self.scratch.cut(inserts[a].select(*index.frames[a].columns))
+                most = rows.count()
+                v = index.delta(a, rows, 1, most)
+                order = index.columns(a)
+                own = Blocks.build(v.selectExpr(*order, "n", "ids", f"{index.product('n', index.others(a, set()))} AS w").where("w > 0"), order, self.scratch, index.kind, few(v))
+                within = Blocks.build(rows.dropna(subset=order).selectExpr(*order, "rid", "1 AS n", "1 AS w"), [*order, "rid"], self.scratch, index.kind, most) if index.consolidate else None
+                self._extend(a, own.total, (own, within))
+                counts[f"new_{a}"] = own.total
+                index.change(a, rows, v, 1, most)
         self.version += 1
         self.counters["random_numbers"] = self.reservoir.draws
+        # the intermediate tables of this batch
+        self.scratch.since(mark, index.written() | {getattr(self.sample, "_written_at", "")})
         return counts
 
     def _refill(self) -> None:
         """Draw what is missing from the index; without replacement, drop what is in the sample already."""
         rids = [f"rid_{a}" for a in self.aliases]
-        order = Window.orderBy("slot")  # at most m rows
-        held = cut(self.sample.withColumn("slot", F.row_number().over(order) - 1))
+        held = self.scratch.cut(_from(self.sample, "slot", 0), self.most)
         n, m = held.count(), self.synopsis.m
         goal = (min(m, self.size) if self.synopsis.kind == "wor" else m) if self.size else 0
         while n < goal:
@@ -206,19 +275,25 @@ class JoinSynopsis:
                 draws = need if self.synopsis.kind == "wr" else int(need / (1 - n / self.size) + 3 * need**0.5) + 1
                 numbers = [self.random.randrange(self.size) for _ in range(draws)]
             self.counters["redraws"] += len(numbers)
-            new = self.index.decode(positions_frame(self.index, numbers), self.aliases[0])
+            new = self.index.decode(positions_frame(self.index, numbers), self.index.root)
             if self.synopsis.kind == "wor":
-                new = new.groupBy(*rids).agg(F.min("pos").alias("pos")).join(held.select(*rids), rids, "left_anti")
-            new = new.orderBy("pos").limit(need).withColumn("slot", F.row_number().over(Window.orderBy("pos")) - 1 + n)
-            held = cut(held.unionByName(new.select("slot", *rids)))
+                new = self.scratch.cut(new.groupBy(*rids).agg(F.min("pos").alias("pos")).join(held.select(*rids), rids, "left_anti"), len(numbers))
+                self.counters["redraw_duplicates"] += len(numbers) - new.count()
+            new = _from(new.orderBy("pos").limit(need), "pos", n).withColumnRenamed("pos", "slot")
+            held = self.scratch.cut(held.unionByName(new.select("slot", *rids)), self.most)
             n = held.count()
-        self.sample = held.select("slot", *rids)
+        self.sample = held
 
     def read(self) -> DataFrame:
         """The sample's rows, columns alias__column."""
         return self.index.materialise(self.sample)
 
 
+def _from(rows: DataFrame, column: str, first: int) -> DataFrame:
+    """rows (at most m) with `column` numbered from first in its order."""
+    return rows.withColumn(column, (F.row_number().over(Window.partitionBy(F.lit(0)).orderBy(column)) - 1 + first).cast("long"))
+
+
 def normalise(inserts: DataFrame, deletes: DataFrame) -> tuple[DataFrame, DataFrame]:
     """Without the rows that one batch both inserts and deletes."""
     return inserts.join(deletes.select("rid"), "rid", "left_anti"), deletes.join(inserts.select("rid"), "rid", "left_anti")

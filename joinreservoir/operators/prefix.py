@@ -1,4 +1,4 @@
-"""Global prefix sums over range partitions, and the search for the row that covers a number.
+"""Global prefix sums over range partitions, row numbers, and a table's own aggregate index.
 
 A table is range-partitioned by its order; sums within a partition and the offsets of partitions (one number each)
 give global sums. No task sees more than one partition, and ties in the leading columns are split by the later ones.
@@ -6,23 +6,17 @@ give global sums. No task sees more than one partition, and ties in the leading
 
 from __future__ import annotations
 
-import tempfile
-from bisect import bisect_right
-from dataclasses import dataclass
-
-import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .blocks import Blocks, Scratch, shared_folder
+
 WIDE = "decimal(38,0)"
 
 
 def cut(df: DataFrame) -> DataFrame:
     """Write df to the cluster's shared checkpoint folder and go on from there."""
-    spark = df.sparkSession
-    sc = spark.sparkContext
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoint"))
+    shared_folder(df.sparkSession)
     return df.checkpoint()
 
 
@@ -30,12 +24,9 @@ def parts(df: DataFrame) -> int:
     return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
 
-def small(spark, rows: list[tuple], schema: str) -> DataFrame:
-    return F.broadcast(spark.createDataFrame(rows, schema))
-
-
 def running(df: DataFrame, order: list[str], value: str, out: str = "lo", kind: str = "long") -> tuple[DataFrame, list[tuple]]:
     """df with `pid` and `out`, the sum of `value` over all rows before; and (pid, first, end) of each partition with rows."""
+    spark = df.sparkSession
     ranged = cut(df.repartitionByRange(parts(df), *order).withColumn("pid", F.spark_partition_id()))
     totals = sorted(ranged.groupBy("pid").agg(F.sum(value).alias("s")).collect())  # a row for each partition
     bounds, offset = [], 0
@@ -43,48 +34,18 @@ def running(df: DataFrame, order: list[str], value: str, out: str = "lo", kind:
         bounds.append((pid, offset, offset + int(s or 0)))
         offset += int(s or 0)
     within = Window.partitionBy("pid").orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
-    first = small(df.sparkSession, [(p, str(a)) for p, a, _ in bounds], "pid int, first string")
+    first = F.broadcast(spark.createDataFrame([(p, str(a)) for p, a, _ in bounds], "pid int, first string"))
     out_col = (F.coalesce(F.sum(value).over(within), F.lit(0)).cast(kind) + F.col("first").cast(kind)).cast(kind)
     return ranged.join(first, "pid").withColumn(out, out_col).drop("first"), bounds
 
 
-@dataclass
-class Prefix:
-    """Rows of positive weight `w` in a fixed order, with `lo` (the weights before) and `pid`."""
-
-    rows: DataFrame
-    bounds: list[tuple]
-    order: list[str]
-
-    @property
-    def total(self) -> int:
-        return self.bounds[-1][2] if self.bounds else 0
-
-    def locate(self, targets: DataFrame, target: str, keep: list[str]) -> DataFrame:
-        """targets with `hit`: the struct of `keep` and lo of the row that covers the number in column `target`."""
-        starts = [b[1] for b in self.bounds]
-        pids = [b[0] for b in self.bounds]
-
-        @F.pandas_udf("int")
-        def part_of(x: pd.Series) -> pd.Series:
-            return x.map(lambda v: pids[max(0, bisect_right(starts, int(v)) - 1)]).astype("int32")
-
-        targets = cut(targets.withColumn("pid", part_of(F.col(target))))
-        touched = F.broadcast(targets.select("pid").distinct())  # at most one row for each partition
-        index = self.rows.join(touched, "pid", "left_semi").select("pid", F.col("lo").alias("at"), F.lit(0).alias("side"), F.struct("lo", *keep).alias("row"), F.lit(None).cast(targets.drop("pid").select(F.struct("*")).schema[0].dataType).alias("want"))
-        asked = targets.select("pid", F.col(target).alias("at"), F.lit(1).alias("side"), F.lit(None).cast(index.schema["row"].dataType).alias("row"), F.struct(*(c for c in targets.columns if c != "pid")).alias("want"))
-        before = Window.partitionBy("pid").orderBy("at", "side").rowsBetween(Window.unboundedPreceding, 0)
-        found = index.unionByName(asked).withColumn("hit", F.last("row", ignorenulls=True).over(before)).where("side = 1")
-        return found.select("want.*", "hit")
-
-
-def build(df: DataFrame, order: list[str], kind: str = "long") -> Prefix:
-    """The prefix table of df's column w; rows of weight 0 are left out."""
-    rows, bounds = running(df.where("w > 0"), order, "w", kind=kind)
-    return Prefix(cut(rows), bounds, order)
+def build(df: DataFrame, order: list[str], kind: str = "long") -> Blocks:
+    """The aggregate index of df's column w over its order, for the sum below a key, totals of ranges and the l-th item."""
+    rows = df.where("w > 0").dropna(subset=order).groupBy(*order).agg(F.count(F.lit(1)).alias("n"), F.sum("w").cast(kind).alias("w"))
+    return Blocks.build(rows, order, Scratch(df.sparkSession), kind)
 
 
 def row_number(df: DataFrame, order: list[str] | None = None, out: str = "rid") -> DataFrame:
     """df with the global number of each row in the order of all columns (or of `order`)."""
     rows, _ = running(df.withColumn("one", F.lit(1)), order or df.columns, "one", out)
-    return cut(rows.drop("one", "pid"))
+    return Scratch(df.sparkSession).cut(rows.drop("one", "pid"))

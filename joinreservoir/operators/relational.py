@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .prefix import Prefix, build, running
-from .index import cumulative
+from ..plans.spec import Edge, JoinPred
+from .prefix import build, running
 
 c = F.col
 MONEY = "decimal(18,2)"
@@ -53,11 +53,9 @@ op("join_theta_nested_loop", "SELECT count(*) AS n FROM supplier, customer WHERE
 @op("join_range_count", "SELECT s_suppkey, count(c_custkey) AS n FROM supplier LEFT JOIN customer ON s_acctbal < c_acctbal GROUP BY s_suppkey")
 def join_range_count(t):
     """Partners per row of an inequality join from cumulative counts, without pairs."""
-    points = t("customer").select("c_acctbal").groupBy("c_acctbal").agg(F.count(F.lit(1)).alias("w"))
-    asked = t("supplier").select(F.lit(0).alias("end"), c("s_acctbal").alias("value"), F.lit(True).alias("closed"), c("s_suppkey").alias("ask"), F.lit(0).alias("bound"))
-    total = t("customer").where("c_acctbal is not null").agg(F.count(F.lit(1)).alias("all"))
-    found = cumulative(points.where("c_acctbal is not null"), asked, ["c_acctbal"], "long")
-    return found.join(F.broadcast(total)).select(c("ask").alias("s_suppkey"), (c("all") - c("before")).alias("n"))
+    points = build(t("customer").select("c_acctbal", F.lit(1).alias("w")), ["c_acctbal"])
+    found = points.span(t("supplier").where("s_acctbal is not null"), Edge("s", "c", (JoinPred("s", "s_acctbal", "<", "c", "c_acctbal"),)), "c", everywhere=True)
+    return t("supplier").select("s_suppkey", "s_acctbal").join(found, "s_acctbal", "left").select("s_suppkey", F.coalesce("total", F.lit(0)).cast("long").alias("n"))
 
 
 def _micros(col):
@@ -79,10 +77,9 @@ op("join_band_count", "SELECT a.event_id AS event_id, count(*) AS n FROM events
 
 def _band_counts(events, d: int):
     e = events.select("event_id", _micros("ts").alias("us"))
-    points = e.groupBy("us").agg(F.count(F.lit(1)).alias("w"))
-    side = lambda v, closed, b: e.select(F.lit(0).alias("end"), v.alias("value"), F.lit(closed).alias("closed"), c("event_id").alias("ask"), F.lit(b).alias("bound"))
-    found = cumulative(points, side(c("us") - d, True, 0).unionByName(side(c("us") + d, False, 1)), ["us"], "long")
-    return found.groupBy("ask").agg(F.sum(F.when(c("bound") == 1, c("before")).otherwise(-c("before"))).alias("n")).select(c("ask").alias("event_id"), "n")
+    points = build(e.select("us", F.lit(1).alias("w")), ["us"])
+    found = points.span(e.where("us is not null"), Edge("a", "b", (JoinPred("a", "us", "band", "b", "us", d),)), "b", everywhere=True)
+    return e.join(found, "us").select("event_id", c("total").alias("n"))
 
 
 op("join_composite", "SELECT a.event_id AS event_id, b.event_id AS id2 FROM events a JOIN events b ON a.user_id = b.user_id AND epoch_us(a.ts) > epoch_us(b.ts) - 300000000 AND epoch_us(a.ts) < epoch_us(b.ts) + 300000000")(
@@ -141,9 +138,9 @@ op("win_prefix_twolevel", f"SELECT l_partkey, w, CAST(sum(w) OVER (ORDER BY l_pa
 
 @op("win_locate", f"WITH v AS (SELECT l_partkey, w, sum(w) OVER (ORDER BY l_partkey) AS hi FROM {_V}), n AS (SELECT max(hi) AS total FROM v), p AS (SELECT i AS pos, CAST((i * 7919 + 13) % total AS BIGINT) AS l FROM range(500) r(i), n) SELECT pos, l, l_partkey FROM p JOIN v ON l < hi AND l >= hi - w")
 def win_locate(t):
-    p: Prefix = build(_parts(t), ["l_partkey"])
-    targets = t("region").sparkSession.range(500).select(c("id").alias("pos"), ((c("id") * 7919 + 13) % max(1, p.total)).alias("l"))
-    return p.locate(targets, "l", ["l_partkey"]).select("pos", "l", c("hit.l_partkey").alias("l_partkey"))
+    p = build(_parts(t), ["l_partkey"])
+    targets = t("region").sparkSession.range(500).select(c("id").alias("pos"), ((c("id") * 7919 + 13) % max(1, p.total)).alias("l")).withColumn("x", c("l"))
+    return p.locate(targets, "x", ["l_partkey"]).select("pos", "l", c("hit.l_partkey").alias("l_partkey"))
 
 
 op("win_range_frame", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 299999999 PRECEDING AND 299999999 FOLLOWING) AS near FROM events")(

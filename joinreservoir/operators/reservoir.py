@@ -10,6 +10,13 @@ import heapq
 import math
 import random
 
+import pandas as pd
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+#: Results that a task takes at a time of a Bernoulli sample.
+RANGE = 20_000
+
 
 class WithoutReplacement:
     """The first m results, then skips to the next one that replaces a random slot."""
@@ -79,8 +86,8 @@ class WithReplacement:
     def after(self, seen: int) -> int:
         """The index of a slot's next accepted result, given that it holds one of the first `seen`."""
         self.draws += 1
-        u = 1 - self.random.random()
-        return seen + math.floor(seen * (1 - u) / u)
+        u = self.random.getrandbits(128) + 1  # out of 2 ** 128: whole numbers stay exact however far the stream is
+        return seen + seen * ((1 << 128) - u) // u
 
     def offer(self, n: int) -> dict[int, int]:
         out: dict[int, int] = {}
@@ -127,10 +134,13 @@ class AliasTable:
 class Bernoulli:
     """Each result with probability p, by gaps from an alias table whose last cell stands for all longer gaps."""
 
-    def __init__(self, p: float, seed: int, seen: int = 0):
+    def __init__(self, p: float, seed: int, seen: int = 0, shared: tuple[AliasTable, int] | None = None):
         self.p, self.seen, self.random, self.draws = p, seen, random.Random(seed), 0
-        self.cells = max(1, min(math.ceil(4 / p), 65_536))
-        self.table = AliasTable([p * (1 - p) ** i for i in range(self.cells)] + [(1 - p) ** self.cells])
+        if shared is None:
+            self.cells = max(1, min(math.ceil(4 / p), 65_536))
+            self.table = AliasTable([p * (1 - p) ** i for i in range(self.cells)] + [(1 - p) ** self.cells])
+        else:
+            self.table, self.cells = shared
         self.next = seen + self.gap()
 
     def gap(self) -> int:
@@ -150,6 +160,29 @@ class Bernoulli:
         self.seen = end
         return out
 
+    def frame(self, spark: SparkSession, n: int, kind: str = "long") -> DataFrame:
+        """offer() without the driver: the indexes taken of the next n results, from 0, as (pos, l).
+
+        Each task draws the gaps of a range of its own; results are taken independently, so ranges may start anew.
+        """
+        length = max(1, round(RANGE / self.p))
+        seed, p, ranges = self.random.getrandbits(48), self.p, -(-n // length)
+        shared = self.table, self.cells
+
+        def draw(batches):
+            for ids in batches:
+                for i in ids["id"]:
+                    r = Bernoulli(p, seed * 1_000_003 + int(i), int(i) * length, shared)
+                    taken = r.offer(min(n, (int(i) + 1) * length) - int(i) * length)
+                    yield pd.DataFrame({"pos": list(taken), "l": [str(x) for x in taken]}, columns=["pos", "l"]).astype({"pos": "int64", "l": "object"})
+
+        found = spark.range(0, ranges, 1, max(1, min(ranges, spark.sparkContext.defaultParallelism * 4))).mapInPandas(draw, "pos long, l string")
+        self.seen += n
+        self.next = self.seen
+        self.taken = round(n * p)
+        self.draws += self.taken + ranges
+        return found.withColumn("l", F.col("l").cast(kind))
+
     def shrink(self, size: int) -> None:
         self.seen, self.next = size, size + self.gap()
 

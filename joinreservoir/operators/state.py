@@ -11,7 +11,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans.spec import QuerySpec, SynopsisSpec
-from .maintain import JoinSynopsis
+from .blocks import Blocks
+from .maintain import JoinSynopsis, LiveIndex
 
 
 def commit(spark: SparkSession, folder: str, frames: dict[str, DataFrame], version: int, meta: dict) -> None:
@@ -31,11 +32,12 @@ def load(spark: SparkSession, folder: str, version: int | None = None) -> tuple[
 
 
 def save(s: JoinSynopsis, folder: str) -> None:
-    frames = {f"table_{a}": df for a, df in s.index.frames.items()} | {"sample": s.sample}
-    frames |= {f"message_{c}_{p}": df for (c, p), df in s.index.sums.items()} if s.index.incremental else {}
-    k = s.synopsis
-    meta = {"size": s.size, "serial": s.serial, "kind": k.kind, "m": k.m, "p": k.p, "seed": k.seed, "counters": dict(s.counters)}
-    commit(s.sample.sparkSession, folder, frames, s.version, meta)
+    """The tables, the sample, and the aggregate indexes with their changes written in."""
+    index, k = s.index, s.synopsis
+    named = {f"index_{c}_{p or ''}": b for (c, p), b in index._blocks.items() if (c, p) in index.kept} | {f"tuples_{a}": b for a, b in index._tuples.items()}
+    frames = {f"table_{a}": df for a, df in index.frames.items()} | {"sample": s.sample} | {n: b.rows().drop("block") for n, b in named.items()}
+    meta = {"size": s.size, "kind": k.kind, "m": k.m, "p": k.p, "seed": k.seed, "root": index.root, "consolidate": index.consolidate, "counters": dict(s.counters)}
+    commit(s.scratch.spark, folder, frames, s.version, meta)
 
 
 def restore(spark: SparkSession, folder: str, joins: list, version: int | None = None, kind: str = "long") -> JoinSynopsis:
@@ -43,12 +45,30 @@ def restore(spark: SparkSession, folder: str, joins: list, version: int | None =
     number, frames, meta = load(spark, folder, version)
     tables = {n.removeprefix("table_"): df for n, df in frames.items() if n.startswith("table_")}
     spec = SynopsisSpec(meta["kind"], meta["m"], meta["p"], meta["seed"] + 1_000_003 * (number + 1))
-    empty = {a: df.limit(0) for a, df in tables.items()}
-    s = JoinSynopsis(QuerySpec(empty, joins), spec, kind)
-    s.index.frames, s.sample, s.size, s.serial, s.version = dict(tables), frames["sample"], meta["size"], meta["serial"], number
-    s.index.forget()
-    if s.index.incremental:
-        s.index.sums = {(c, p): frames[f"message_{c}_{p}"] for c, p in s.index.sums}
+    query = QuerySpec(dict(tables), joins)
+    index = SavedIndex(query, frames, kind, meta["root"], meta["consolidate"])
+    s = JoinSynopsis(query, spec, kind, index=index)
+    s.sample, s.size, s.version = frames["sample"], meta["size"], number
     s.reservoir.shrink(s.size)
     s.counters.update(meta["counters"])
     return s
+
+
+class SavedIndex(LiveIndex):
+    """A live index whose aggregate indexes were saved: they are put into blocks again, no weight is counted anew."""
+
+    def __init__(self, spec: QuerySpec, saved: dict[str, DataFrame], kind: str, root: str, consolidate: bool):
+        self.saved = saved
+        super().__init__(spec, kind, root, consolidate)
+        self.saved = {}
+
+    def blocks(self, c: str, p: str | None) -> Blocks:
+        name = f"index_{c}_{p or ''}"
+        if (c, p) not in self._blocks and name in self.saved:
+            self._blocks[c, p] = Blocks.build(self.saved[name], self.order(c, p), self.scratch, self.kind)
+        return super().blocks(c, p)
+
+    def tuples(self, c: str) -> Blocks:
+        if c not in self._tuples and f"tuples_{c}" in self.saved:
+            self._tuples[c] = Blocks.build(self.saved[f"tuples_{c}"], [*self.spec.join_columns(c), "rid"], self.scratch, self.kind)
+        return super().tuples(c)

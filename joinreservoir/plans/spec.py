@@ -9,6 +9,10 @@ from pyspark.sql import DataFrame
 MIRROR = {"=": "=", "<": ">", "<=": ">=", ">": "<", ">=": "<=", "band": "band"}
 
 
+#: Names that the index uses beside the join columns.
+RESERVED = frozenset("block n ids w rid fa fb side row kept want at upto before start stop total rows vertex_asked side_asked vertex nth held hit rem pos dt".split())
+
+
 class SpecError(ValueError):
     """A query specification that can't be run."""
 
@@ -75,6 +79,8 @@ class QuerySpec:
         for e in self.edges:
             if len(e.preds) - len(e.equal) > 1:
                 raise SpecError(f"{e.a} and {e.b} have more than one comparison; give the others as a residual")
+            if any(len(set(e.columns(x))) < len(e.preds) for x in (e.a, e.b)):
+                raise SpecError(f"an attribute is in two predicates between {e.a} and {e.b}; give one as a residual")
         if len(self.edges) != len(self.tables) - 1:
             raise SpecError("the joins must make the aliases a tree")
         seen, todo = set(), [next(iter(self.tables))]
@@ -96,6 +102,8 @@ class QuerySpec:
                     raise SpecError(f"no alias {a}")
                 if c not in self.tables[a].columns:
                     raise SpecError(f"{a} has no column {c}")
+                if c.lower() in RESERVED:
+                    raise SpecError(f"{a}.{c}: rename the join column, the index uses this name")
         for f in self.filters:
             if f not in self.tables:
                 raise SpecError(f"no alias {f}")

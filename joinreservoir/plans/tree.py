@@ -61,7 +61,8 @@ def spanning(tables: dict, joins: list[JoinPred], filters: dict | None = None) -
     for p in sorted(joins, key=lambda p: p.op != "="):
         pair = frozenset((p.left, p.right))
         if pair in used:
-            if p.op == "=" or all(q.op == "=" for q in used[pair]):
+            taken = {(a, c) for q in used[pair] for a, c in ((q.left, q.left_col), (q.right, q.right_col))}
+            if not taken & {(p.left, p.left_col), (p.right, p.right_col)} and (p.op == "=" or all(q.op == "=" for q in used[pair])):
                 kept.append(p)
                 used[pair].append(p)
             else:

@@ -80,7 +80,7 @@ def size_of(w: wl.Workload, contracted: bool = False):
 def at_positions(w: wl.Workload, m: int = M):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         index = JoinIndex(w.spec(spark, sf_dir))
-        return index.get(draw.spread_positions(index, m, index.prefix(w.root, None).total), w.root).withColumn("pos", F.col("pos").cast("long"))
+        return index.get(draw.spread_positions(index, m, index.blocks(w.root, None).total), w.root).withColumn("pos", F.col("pos").cast("long"))
 
     return run
 
@@ -95,7 +95,7 @@ def fk_at_positions(spark: SparkSession, sf_dir: str) -> DataFrame:
     spec, _ = contract(wl.WX.spec(spark, sf_dir), wl.WX.fks)
     index = JoinIndex(spec)
     root = next(iter(spec.tables))
-    rows = index.get(draw.spread_positions(index, M, index.prefix(root, None).total), root)
+    rows = index.get(draw.spread_positions(index, M, index.blocks(root, None).total), root)
     ok = (F.col("l1__l1__l_partkey") == F.col("l2__l2__l_partkey")) & (F.col("l1__o1__o_orderkey") == F.col("l1__l1__l_orderkey")) & (F.col("l2__c__c_custkey") == F.col("l2__o2__o_custkey"))
     return rows.agg(F.count(F.lit(1)).alias("n"), F.sum(F.when(ok, 0).otherwise(1)).alias("wrong"))
 

@@ -54,7 +54,7 @@ def wrong_wx(rows: DataFrame) -> dict[str, int]:
 def numbers_again(w: wl.Workload, m: int = 300):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         index = JoinIndex(w.spec(spark, sf_dir))
-        at = draw.spread_positions(index, m, index.prefix(w.root, None).total)
+        at = draw.spread_positions(index, m, index.blocks(w.root, None).total)
         return index.rank(index.decode(at, w.root), w.root).select(c("pos").cast("long").alias("pos"), "l")
 
     return run

@@ -47,7 +47,8 @@ def test_vertex_weights(index):
 
 @pytest.mark.parametrize("root", AT_TEN)
 def test_numbers_and_results_are_one_to_one(spark, index, root):
-    got = index.decode(spark.range(76).select(F.col("id").alias("pos"), F.col("id").alias("l")), root).collect()
+    numbers = spark.range(76).select(F.col("id").alias("pos"), F.col("id").alias("l")) if root == "r4" else draw.positions_frame(index, list(range(76)))
+    got = index.decode(numbers, root).collect()
     rows = {r["pos"]: tuple(r[f"rid_{a}"] for a in wl.EXAMPLE) for r in got}
     assert len(set(rows.values())) == 76 and rows[10] == AT_TEN[root]
 
@@ -87,7 +88,7 @@ def test_chain_against_brute_force(spark, op):
     expected = {(x[2], y[2], z[2]) for x, y, z in itertools.product(*tables.values()) if ok(x[0], y[0]) and x[1] == y[1] and ok(y[0], z[0])}
     for root in "xy":
         assert index.size(root) == len(expected)
-        got = [tuple(row[f"rid_{a}"] for a in "xyz") for row in index.decode(spark.range(len(expected)).select(F.col("id").alias("pos"), F.col("id").alias("l")), root).collect()]
+        got = [tuple(row[f"rid_{a}"] for a in "xyz") for row in index.decode(draw.positions_frame(index, list(range(len(expected)))), root).collect()]
         assert len(got) == len(expected) and set(got) == expected
 
 

@@ -19,10 +19,10 @@ def frames(spark, rows):
 
 
 @pytest.mark.parametrize("kind", KINDS, ids=lambda k: k.kind)
-@pytest.mark.parametrize("op", ["=", "band"])
+@pytest.mark.parametrize("op", ["=", "band", "<="])
 def test_inserts_and_deletes(spark, kind, op):
-    if op == "band" and kind.kind != "wor":
-        pytest.skip("one kind is enough for bands")
+    if op != "=" and kind.kind != "wor":
+        pytest.skip("one kind is enough for bands and comparisons")
     r = random.Random(5)
     rows = {a: [(r.randrange(4), r.randrange(3), i) for i in range(9)] for a in "abc"}
     joins = [JoinPred("a", "k", op, "b", "k", 2), JoinPred("b", "g", "=", "c", "g")]
@@ -40,10 +40,13 @@ def test_inserts_and_deletes(spark, kind, op):
             assert len(held) == len(set(held)) == min(8, len(join))
         elif kind.kind == "wr":
             assert len(held) == (8 if join else 0)
-        if s.index.incremental:
-            fresh = JoinIndex(spec)
-            for e, m in s.index.sums.items():
-                assert {tuple(x) for x in m.collect()} == {tuple(x) for x in fresh.sent(*e).collect()}
+        if kind.kind != "wor" or new != steps[1][0]:
+            continue
+        fresh = JoinIndex(spec)
+        for (c, p), b in s.index._blocks.items():
+            columns = [*fresh.columns(c), "n", "w"]
+            assert b.total == (len(join) if p is None else sum(r["w"] for r in fresh.blocks(c, p).rows().collect()))
+            assert {tuple(x) for x in b.rows().where("w > 0").select(*columns).collect()} == {tuple(x) for x in fresh.blocks(c, p).rows().where("w > 0").select(*columns).collect()}
     assert s.read().count() == len(held)
 
 
