@@ -7,8 +7,9 @@ order, unless the page has none, or they have less than LEAST_SHARE of the score
 container inside an article or main element stands for the whole of the outermost one.
 
 Menus, headers, footers, sidebars, notices, adverts, forms, scripts, styles and reader comments are known by tag,
-role or words of class and id; a container that holds an article or main element is never one of them. Text is cut
-at block elements; references are decoded, white space becomes one space, blocks are joined in page order.
+role or words of class and id; a container that holds an article or main element is never one of them. Inside an
+article more is asked for: a class or id that is such a word as a whole, or a word of it along with text that is
+mostly links. Text is cut at block elements; references are decoded, white space becomes one space, blocks are joined in page order.
 
 A null or empty page gives an empty text. A page with a null url, or without a host in it, goes by the path of its
 own best container. Equal votes go to the higher sum of scores, then to the smaller path. Malformed markup is read leniently.
@@ -19,12 +20,13 @@ from __future__ import annotations
 
 import html as references
 import re
+from bisect import bisect_right
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, ship
+from .common import cut, portions, ship
 
 #: Hosts up to this number have their winning paths broadcast; more are joined by a shuffle.
 BROADCAST_HOSTS = 50_000
@@ -39,8 +41,14 @@ CONTAINERS = frozenset("article main section div td body html".split())
 AROUND = frozenset(
     "nav navbar navigation menu menubar breadcrumb breadcrumbs header masthead footer sidebar aside ad ads adv advert adverts advertisement advertising banner promo promotion promoted sponsor sponsored cookie cookies consent gdpr notice notices notification alert popup modal overlay comment comments commentlist disqus discussion respond reply replies social share sharing related recommended newsletter subscribe subscription signup login search toolbar widget pagination pager skip copyright legal disclaimer".split()
 )
+#: Of these, the ones that name an article's own parts as often; inside an article they say nothing alone.
+OWN_PARTS = frozenset("header masthead banner discussion".split())
+#: Words that mark a header as an article's own.
+ARTICLE_WORDS = frozenset("post entry article story content main".split())
+MOST_LINKED = 0.5
 ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert alertdialog menu menubar".split())
 CLOSES = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}, "tbody": {"tr", "td", "th", "thead", "tbody"}}
+P_LIMITS = {"td", "th", "button", "object", "table"}
 LIMITS = {"li": {"ul", "ol"}, "dt": {"dl"}, "dd": {"dl"}, "tr": {"table"}, "td": {"table", "tr"}, "th": {"table", "tr"}, "option": {"select"}, "tbody": {"table"}}
 
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([A-Za-z][^\s/>]*)((?:[^>\"']+|\"[^\"]*\"|'[^']*')*+)>|<(/?)([A-Za-z][^\s/>]*)([^>]*)>", re.S)
@@ -48,46 +56,92 @@ ATTRIBUTE = re.compile(r"""([^\s=/"'<>]+)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]
 
 
 class Node:
-    __slots__ = ("tag", "names", "around", "items", "parent", "core", "classes")
+    __slots__ = ("tag", "words", "named", "hidden", "items", "parent", "core", "classes", "text", "linked")
 
     def __init__(self, tag: str, attributes: str, parent: Node | None):
         self.tag, self.parent, self.items, self.core = tag, parent, [], tag in ("article", "main")
+        self.text = self.linked = 0
         found = {k.lower(): a or b or c for k, a, b, c in ATTRIBUTE.findall(attributes)} if attributes else {}
         self.classes = sorted({re.sub(r"\d+", "#", c) for c in references.unescape(found.get("class", "")).lower().split()})
-        words = set(re.split(r"[^a-z]+", f"{found.get('class', '')} {found.get('id', '')}".lower())) if found else set()
+        names = f"{found.get('class', '')} {found.get('id', '')}".lower().split() if found else ()
+        #: Words of class and id, and classes and ids as a whole, that name parts around an article.
+        self.words = {w for x in names for w in re.split(r"[^a-z]+", x) if w in AROUND}
+        self.named = {x for x in names if x in AROUND and x not in OWN_PARTS} if self.words else set()
+        if "header" in self.words and any(ARTICLE_WORDS & set(re.split(r"[^a-z]+", x)) for x in names if "header" in x):
+            self.words.discard("header")
         hidden = "display:none" in found.get("style", "").replace(" ", "").lower() or "hidden" in attributes.lower().split()
-        self.around = bool(words & AROUND) or found.get("role", "").lower() in ROLES or hidden or found.get("aria-hidden") == "true"
+        self.hidden = found.get("role", "").lower() in ROLES or hidden or found.get("aria-hidden") == "true"
+
+
+class Open:
+    """The open elements, outermost first, with the places of each tag among them: no step climbs the tree."""
+
+    def __init__(self, root: Node):
+        self.nodes = [root]
+        self.at: dict[str, list[int]] = {root.tag: [0]}
+        self.blocks = [0]
+
+    def push(self, node: Node) -> None:
+        self.at.setdefault(node.tag, []).append(len(self.nodes))
+        if node.tag not in INLINE:
+            self.blocks.append(len(self.nodes))
+        self.nodes.append(node)
+
+    def leave_from(self, place: int) -> None:
+        """Close the elements from this place on."""
+        while len(self.nodes) > place:
+            node = self.nodes.pop()
+            self.at[node.tag].pop()
+            if node.tag not in INLINE:
+                self.blocks.pop()
+
+    def close(self, name: str) -> None:
+        """An end tag: it closes the innermost such element, unless that is an inline one around an open block, or none."""
+        places = self.at.get(name)
+        if places and places[-1] > 0 and not (name in INLINE and self.blocks[-1] > places[-1]):
+            self.leave_from(places[-1])
+
+    def leave(self, ends: set[str], limits: set[str]) -> None:
+        """Close the outermost element of `ends` that is open within the innermost of `limits`."""
+        scope = max((self.at[t][-1] for t in limits if self.at.get(t)), default=0)
+        first = [p[i] for t in ends if (p := self.at.get(t)) and (i := bisect_right(p, scope)) < len(p)]
+        if first:
+            self.leave_from(min(first))
 
 
 def parse(page: str) -> Node:
-    root = node = Node("html", "", None)
+    root = Node("html", "", None)
+    opened = Open(root)
     at, size = 0, len(page)
-    low = None
+    low, has_body, has_words, has_article = None, False, False, False
     while at < size:
         m = TOKEN.search(page, at)
         end = m.start() if m else size
         if end > at:
-            node.items.append(page[at:end])
+            opened.nodes[-1].items.append(page[at:end])
         if not m:
             break
         at = m.end()
         name = m[2] or m[5]
         if name is None:
             if page.startswith("<![CDATA[", m.start()):
-                node.items.append(references.escape(page[m.start() + 9 : at - 3]))
+                opened.nodes[-1].items.append(references.escape(page[m.start() + 9 : at - 3]))
             continue
         name, closing, attributes = name.lower(), m[1] or m[4], m[3] or m[6] or ""
         if closing:
-            node = close(node, name)
+            opened.close(name)
             continue
-        if name in ("html", "body") and (name == "html" or any(isinstance(x, Node) and x.tag == "body" for x in root.items)):
+        if name == "html" or (name == "body" and has_body):
             continue
+        has_body = has_body or name == "body"
         if name in CLOSES:
-            node = leave(node, CLOSES[name], LIMITS[name])
+            opened.leave(CLOSES[name], LIMITS[name])
         elif name not in INLINE and name not in VOID:
-            node = leave(node, {"p"}, {"td", "th", "button", "object", "table"})
+            opened.leave({"p"}, P_LIMITS)
+        node = opened.nodes[-1]
         child = Node(name, attributes, node)
         node.items.append(child)
+        has_words, has_article = has_words or bool(child.words), has_article or name == "article"
         if child.core:
             up = node
             while up is not None and not up.core:
@@ -99,30 +153,30 @@ def parse(page: str) -> Node:
             child.items.append(page[at:stop])
             at = page.find(">", stop) + 1 or size
         elif name not in VOID and not (attributes.endswith("/") and name in ("svg", "path")):
-            node = child
+            opened.push(child)
+    if has_words and has_article:
+        count_text(root)
     return root
 
 
-def close(node: Node, name: str) -> Node:
-    """Where an end tag leaves: its element's parent, or where it was if no such element is open."""
-    up = node
-    while up.parent is not None:
-        if up.tag == name:
-            return up.parent
-        if name in INLINE and up.tag not in INLINE:
-            return node
-        up = up.parent
-    return node
-
-
-def leave(node: Node, ends: set[str], limits: set[str]) -> Node:
-    """The parent of the outermost element of `ends` that is open below `limits`, or node."""
-    up, out = node, node
-    while up.parent is not None and up.tag not in limits:
-        if up.tag in ends:
-            out = up.parent
-        up = up.parent
-    return out
+def count_text(root: Node) -> None:
+    """Set the length of each element's text, and of the part of it that is in links."""
+    stack = [(root, iter(root.items), root.tag == "a")]
+    while stack:
+        n, items, link = stack[-1]
+        x = next(items, None)
+        if x is None:
+            stack.pop()
+            if stack:
+                up = stack[-1][0]
+                up.text += n.text
+                up.linked += n.linked
+        elif isinstance(x, str):
+            size = len(x.strip())
+            n.text += size
+            n.linked += size * link
+        else:
+            stack.append((x, iter(x.items), link or x.tag == "a"))
 
 
 def unwanted(n: Node, in_article: bool) -> bool:
@@ -130,7 +184,9 @@ def unwanted(n: Node, in_article: bool) -> bool:
         return True
     if n.core or n.tag in ("body", "html"):
         return False
-    return n.around or (n.tag == "header" and not in_article)
+    if n.hidden or not in_article:
+        return n.hidden or bool(n.words) or n.tag == "header"
+    return bool(n.named) or (bool(n.words) and n.linked >= MOST_LINKED * n.text)
 
 
 def blocks(root: Node) -> list[str]:
@@ -268,7 +324,7 @@ def host_paths(pages: DataFrame) -> DataFrame:
     ship(pages.sparkSession)
 
     def vote(batches):
-        for b in batches:
+        for b in portions(batches, 1 << 21, "html"):
             votes = [best(x) for x in b.column("html").to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column("host"), pa.array([v and v[0] for v in votes], pa.string()), pa.array([v and v[1] for v in votes], pa.float64())], ["host", "path", "score"])
 
@@ -285,7 +341,7 @@ def main_text(pages: DataFrame) -> DataFrame:
         winners = F.broadcast(winners)
 
     def read(batches):
-        for b in batches:
+        for b in portions(batches, 1 << 21, "html"):
             texts = [extract(x, p) for x, p in zip(b.column("html").to_pylist(), b.column("path").to_pylist(), strict=True)]
             yield pa.RecordBatch.from_arrays([b.column("page_id"), b.column("url"), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], ["page_id", "url", "text", "n_chars"])
 

@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 from .common import Words, mix, portions, remainder, ship, slices
 from .licenses import KEEP
 
-SPAN, LEARN_STEP = 32, 24
+SPAN, LEARN_STEP = 16, 12
 #: Window starts that are read at once.
 BLOCK = 2048
 #: Bounds of the training sample: labelled rows of either kind by smallest hash, and the longest text of the sample.
@@ -276,9 +276,10 @@ def train(docs: DataFrame, labels: DataFrame, fold: int = 3, held_out: int = 1)
     few = [known.where(F.col("toxic") == k).distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(2 * n) for k, n in ((0, SAMPLE_CLEAN), (1, SAMPLE_TOXIC))]
     picked = F.broadcast(few[0].union(few[1]))  # a bounded sample of ids
     rows = docs.select("doc_id", "text").join(picked, "doc_id").where(F.char_length("text") <= SAMPLE_CHARS)
+    rows = rows.groupBy("doc_id", "toxic").agg(F.min("text").alias("text"))  # one text for an id that repeats
     sample: dict[int, dict[int, str]] = {0: {}, 1: {}}
-    for r in sorted(rows.collect(), key=lambda r: (r["doc_id"], r["text"])):
-        sample[r["toxic"]].setdefault(r["doc_id"], r["text"])
+    for r in sorted(rows.collect(), key=lambda r: r["doc_id"]):
+        sample[r["toxic"]][r["doc_id"]] = r["text"]
     clean, toxic = (list(sample[k].values())[:n] for k, n in ((0, SAMPLE_CLEAN), (1, SAMPLE_TOXIC)))
     if not clean or not toxic:
         return None

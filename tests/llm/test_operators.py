@@ -95,6 +95,36 @@ def test_host_votes_choose_the_path(spark):
     assert [(r["host"], r["path"], r["votes"]) for r in won] == [("h.example", "/html/div.body#", 3)]
 
 
+def test_deep_and_malformed_pages_take_linear_time():
+    import time
+
+    deep = "<div>" * 250 + "<p>" + "word " * 100 + "</p>" + "</div>" * 250 + "<div><p>short.</p></div>"
+    assert html_consensus.extract(deep, None) == " ".join(["word"] * 100)
+    for page in ("<div>" * 100_000 + "word " * 50, "<div><p>x</p></section></b>" * 30_000 + "word " * 50, "<article>" + "<div class='related-x'><p>text " * 20_000, "<ul><li><table><tr><td>" * 10_000 + "end"):
+        start = time.process_time()
+        assert html_consensus.extract(page, None)
+        assert time.process_time() - start < 40
+
+
+def test_parts_of_an_article_are_kept():
+    page = "<nav>Menu</nav><article><div class='post-header'><h1>Title</h1></div><div class='related-work'><p>Earlier work.</p></div><div class='share'>Tweet</div><div class='related-posts'><a href=x>Other post</a></div><p>Text.</p><div class='comments'>Nice</div></article><div class='site-header'>Site</div>"
+    assert html_consensus.extract(page, None) == "Title Earlier work. Text."
+    two = "<div class='post1'><p>First part of it.</p></div><div class='post2'><p>Second part.</p></div><div class='promo'>Buy</div>"
+    assert html_consensus.extract(two, "/html/div.post#") == "First part of it. Second part."
+
+
+def test_pages_empty_repeated_and_tied(spark):
+    schema = "page_id long, url string, html string"
+    assert html_consensus.main_text(spark.createDataFrame([], schema)).count() == 0
+    one = "<div class=a><p>alpha beta</p></div><div class=b><p>gamma</p></div>"
+    other = "<div class=a><p>alpha</p></div><div class=b><p>gamma delt</p></div>"
+    long = "<div class=a><p>" + "word " * 200_000 + "</p></div>"
+    rows = [(1, "https://t.example/1", one), (1, "https://t.example/1", one), (2, "https://t.example/2", other), (2, "https://t.example/2", other), (3, None, long)]
+    got = [(r["page_id"], r["text"]) for r in html_consensus.main_text(spark.createDataFrame(rows, schema)).collect()]
+    # two votes and 10 characters for either path: the smaller one wins
+    assert Counter(got) == Counter({(1, "alpha beta"): 2, (2, "alpha"): 2, (3, " ".join(["word"] * 200_000)): 1})
+
+
 @needs_tables
 def test_consensus_reads_the_article(spark):
     import html
