@@ -381,7 +381,7 @@ def test_components_of_a_path(spark):
 
 
 def test_licenses(spark, awkward):
-    notice = licenses.TEMPLATES["Apache-2.0-notice"]
+    notice = re.sub("[{}]", "", licenses.TEMPLATES["Apache-2.0-notice"])
     grant = licenses.TEMPLATES["MIT-grant"]
     docs = [(100, f"Some text here.\n{notice}\nmore"), (101, grant.upper().replace("FREE OF CHARGE", "without any charge")), (102, "Released under the sky."), (103, f"{notice} and {notice}")]
     frame = spark.createDataFrame(docs, "doc_id long, text string")
@@ -394,6 +394,39 @@ def test_licenses(spark, awkward):
     assert 0.8 <= next(r for r in rows if r["doc_id"] == 101)["coverage"] < 1
 
 
+def test_license_is_named_by_its_identifying_words(spark):
+    index = licenses.index_of(tuple(licenses.TEMPLATES.items()))
+    named = lambda t: [index.names[x[1]] for x in licenses.scan([t], index)]
+    assert named("Licensed under CC BY-ND 4.0.") == ["CC-BY-ND-4.0-notice"]
+    assert named("This work is licensed under the GNU General Public License, version 2.") == ["GPL-2.0-notice"]
+    assert named("Released under the BSD License.") == ["BSD-notice"]
+    assert named("This project is licensed under the ISC License.") == ["ISC-licensed"]
+    assert named("This work is licensed under a Creative Commons Attribution-NonCommercial 3.0 Unported License.") == ["CC-BY-NC-3.0-work"]
+    assert named("Licensed under the Apache License, Version 1.1.") == ["Apache-1.1-notice"]
+    assert named("Licensed under the Apache License, Version 9.") == [] and named("Released under the Foo License.") == []
+    assert not any(n.startswith("GPL") for n in named("This work is licensed under the GNU Lesser General Public License, version 3."))
+    for name, text in licenses.TEMPLATES.items():
+        assert named(re.sub("[{}]", "", text)) == [name]
+    assert licenses.scan_licenses(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+
+
+def test_licenses_against_alignment_everywhere():
+    """Templates with a fifth of their words replaced: every match that an unbanded alignment finds is found."""
+    index = licenses.index_of(tuple(licenses.TEMPLATES.items()))
+    r, found, lost = random.Random(1), 0, 0
+    for n, text in enumerate(licenses.TEMPLATES.values()):
+        plain, free = re.sub("[{}]", "", text).split(), np.flatnonzero(~index.marked[n]).tolist()
+        for _ in range(12):
+            changed = set(r.sample(free, min(len(free), len(plain) // 5)))
+            doc = " ".join(["pad"] * r.randrange(5) + [f"zz{r.randrange(99)}" if i in changed else w for i, w in enumerate(plain)] + ["tail"] * r.randrange(5))
+            h = licenses.Words([doc], licenses.KEEP).hash
+            m, s, e, k = licenses.align(index.words[n], h, -len(index.words[n]), len(h), index.marked[n])
+            if m >= licenses.LEAST_COVERAGE * len(index.words[n]) and k == index.marked[n].sum():
+                found += 1
+                lost += not licenses.scan([doc], index)
+    assert found > 200 and lost == 0
+
+
 @needs_tables
 def test_pipeline_stages_chain(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
