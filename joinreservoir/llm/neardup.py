@@ -64,7 +64,7 @@ def _sign(batches, k: int):
         for h in range(HALF):
             groups = mix(groups + mins[:, h::HALF])
         a, b2 = (pa.ListArray.from_arrays(pa.array(np.arange(0, len(sets) * ROOT + 1, ROOT), pa.int32()), pa.array(np.ascontiguousarray(x).view(np.int64).ravel())) for x in (groups[:, :ROOT], groups[:, ROOT:]))
-        yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(size), pa.array(d1.view(np.int64)), pa.array(d2.view(np.int64)), a, b2], ["doc_id", "n_shingles", "d1", "d2", "a", "b"])
+        yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(size), pa.array(d1.view(np.int64)), pa.array(d2.view(np.int64)), a, b2], ["doc_id", "n_shingles", "d1", "d2", "a", "b"])
 
 
 def _sets(batches, k: int):
@@ -72,7 +72,12 @@ def _sets(batches, k: int):
         sets = text_sets(b.column("text").to_pylist(), k)
         ends = np.concatenate(([0], np.cumsum([len(s) for s in sets])))
         flat = np.concatenate(sets) if sets else np.zeros(0, np.uint64)
-        yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat.view(np.int64)))], ["id", "items"])
+        yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat.view(np.int64)))], ["id", "items"])
+
+
+def kind_of(docs: DataFrame) -> str:
+    """The type of doc_id: any that has an order."""
+    return docs.schema["doc_id"].dataType.simpleString()
 
 
 def with_ids(docs: DataFrame, ids: DataFrame, how: str) -> DataFrame:
@@ -84,7 +89,7 @@ def with_ids(docs: DataFrame, ids: DataFrame, how: str) -> DataFrame:
 def fetch_sets(docs: DataFrame, ids: DataFrame, k: int) -> DataFrame:
     """The shingle sets (id, items) of the documents in ids (id)."""
     rows = with_ids(docs.select("doc_id", "text"), ids, "left_semi")
-    return cut(rows.mapInArrow(lambda it: _sets(it, k), "id long, items array<long>"))
+    return cut(rows.mapInArrow(lambda it: _sets(it, k), f"id {kind_of(docs)}, items array<long>"))
 
 
 def confirm(sets: DataFrame, pairs: DataFrame, percent: int) -> DataFrame:
@@ -126,7 +131,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 85) -> DataFrame
     """
     ship(docs.sparkSession)
     docs = docs.select("doc_id", "text")
-    signed = cut(docs.mapInArrow(lambda it: _sign(it, k), "doc_id long, n_shingles long, d1 long, d2 long, a array<long>, b array<long>"))
+    signed = cut(docs.mapInArrow(lambda it: _sign(it, k), f"doc_id {kind_of(docs)}, n_shingles long, d1 long, d2 long, a array<long>, b array<long>"))
     first = F.min(F.struct("doc_id", "n_shingles", "a", "b")).alias("s")
     reps = cut(signed.where("n_shingles > 0 and doc_id is not null").groupBy("d1", "d2").agg(first).select("d1", "d2", F.col("s.doc_id").alias("rep"), F.col("s.n_shingles").alias("n"), "s.a", "s.b"))
 

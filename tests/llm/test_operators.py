@@ -275,9 +275,32 @@ def test_hamming_index_finds_all_within_the_radius():
     for p in prints:
         for bit in r.integers(0, 64, r.integers(0, 30)):
             p[bit // 8] ^= np.uint8(1 << (bit % 8))
-    w, i, d = items.candidates(12, prints)
+    w, i = np.repeat(np.arange(500), 40), np.tile(np.arange(40), 500)
+    at, d = items.candidates(prints[w], i)
     distance = np.unpackbits(prints[:, None] ^ items.print[None], axis=2).sum(axis=2)
-    assert set(zip(w.tolist(), i.tolist())) == set(zip(*np.nonzero(distance <= decontam.RADIUS)))
+    assert set(at.tolist()) == set(np.flatnonzero(distance.ravel() <= decontam.RADIUS).tolist()) and (d == distance.ravel()[at]).all()
+    assert sum(x + 1 for x in decontam.LIMITS) == decontam.RADIUS + 1
+
+
+def test_decontamination_work_follows_shared_shingles():
+    """Texts without an item's shingles make no pair; one with an item makes pairs with that item alone."""
+    r = random.Random(3)
+    items = decontam.Items(list(range(300)), [" ".join(f"i{i}x{r.randrange(10**6)}" for _ in range(20)) for i in range(300)])
+    passage = decontam.Words([" ".join(f"p{k}" for k in range(200))], decontam.KEEP).hash
+    item = items.features[7]
+    assert not np.isin(decontam.shingles(passage, 5), items.known[5]).any()
+    seen = Counter()
+    own = decontam.Words([" ".join(f"p{k}" for k in range(50))], decontam.KEEP).hash
+    found = decontam.search(own, items, 0.8, {5: (np.array([10]), np.searchsorted(items.known[5], item[:1]))}, seen)
+    assert found == [] and 0 < seen["pairs"] <= 20
+
+
+def test_decontamination_takes_ids_of_any_type(spark):
+    bench = spark.createDataFrame([("q1", "one two three four five six seven eight")], "item_id string, text string")
+    docs = spark.createDataFrame([("d1", "zero one two three four five six seven eight nine"), ("d2", "else")], "doc_id string, text string")
+    assert [(x["doc_id"], x["item_id"]) for x in decontam.contaminated(docs, bench).collect()] == [("d1", "q1")]
+    pairs = spark.createDataFrame([("b", "a b c d e f g"), ("a", "A b c d e f g"), ("c", "x")], "doc_id string, text string")
+    assert {(x["doc_id"], x["component_id"]) for x in neardup.near_duplicates(pairs).collect()} == {("a", "a"), ("b", "a"), ("c", "c")}
 
 
 def test_budgets_refill_siblings_before_ancestors():
