@@ -228,6 +228,42 @@ def test_language(spark, awkward):
     assert {r["lang_pred"] for r in langid.identify(awkward.where("false"), langid.learn(docs)).collect()} == set()
 
 
+def grams_plain(text):
+    t = re.sub(" +", " ", "".join(c if c.isalpha() else " " for c in f" {text.lower()} "))
+    count = Counter(t[i : i + n] for n in (1, 2, 3) for i in range(len(t) - n + 1))
+    del count[" "]
+    return count
+
+
+def test_language_against_brute_force(spark):
+    """Profiles and distances by plain counting, over scripts with many letters, ties and repeated rows."""
+    r = random.Random(11)
+    scripts = {"aa": "abcdefgh ", "bb": "bcdefghi  ", "el": "αβγδεζηθ ", "zh": "".join(map(chr, range(0x4E00, 0x4E90))) + "   ", "ru": "абвгдежз. 1"}
+    docs = [(i, "".join(r.choice(scripts[lang]) for _ in range(r.randrange(1, 400))), lang) for i, lang in enumerate(list(scripts) * 30)]
+    docs += [docs[3], (900, "x" * 50, None), (901, "12 34", "aa"), (902, None, "bb")]
+    frame = with_clashes(spark.createDataFrame(docs, "doc_id long, text string, lang string"))
+    import zlib
+
+    total = {lang: Counter() for lang in scripts}
+    for i, t, lang in docs:
+        if lang and t is not None and zlib.crc32(str(i).encode()) % 4 != 2:
+            total[lang] += grams_plain(t)
+    order = lambda c: [g for g, _ in sorted(c.items(), key=lambda x: (-x[1], len(x[0]), [1 if y == " " else ord(y) for y in x[0]]))][: langid.RANKS]
+    profile = {lang: {g: k for k, g in enumerate(order(c))} for lang, c in total.items()}
+    want = Counter()
+    for i, t, _ in docs:
+        own = order(grams_plain(t)) if t else []
+        if not own:
+            want[i, "und", 0.0] += 1
+            continue
+        far = {lang: sum(abs(p[g] - k) if g in p else langid.RANKS for k, g in enumerate(own)) for lang, p in profile.items()}
+        best = min(sorted(far), key=far.get)
+        want[i, best, round(1 - far[best] / (langid.RANKS * len(own)), 9)] += 1
+    got = Counter((x["doc_id"], x["lang_pred"], round(x["score"], 9)) for x in langid.identify(frame).collect())
+    assert got == want
+    assert langid.identify(spark.createDataFrame([], "doc_id long, text string, lang string")).count() == 0
+
+
 def test_decontamination_against_brute_force(spark, awkward):
     r = random.Random(6)
     vocabulary = [f"w{i}" for i in range(400)]
