@@ -36,7 +36,7 @@ def op6_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mixing.mix_sources(table(spark, sf_dir, "documents"))
+    return mixing.mix_sources(table(spark, sf_dir, "documents"), weights=mixing.TARGET_WEIGHTS)
 
 
 def op8_byte_shards(spark: SparkSession, sf_dir: str) -> DataFrame:

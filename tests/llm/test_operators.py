@@ -339,15 +339,61 @@ def test_decontamination_takes_ids_of_any_type(spark):
     assert {(x["doc_id"], x["component_id"]) for x in neardup.near_duplicates(pairs).collect()} == {("a", "a"), ("b", "a"), ("c", "c")}
 
 
-def test_budgets_refill_siblings_before_ancestors():
-    supply = {("a", "x", "1"): 10, ("a", "x", "2"): 100, ("a", "y", "1"): 100, ("b", "x", "1"): 1000}
-    got = mixing.budgets(supply, 200)
-    assert sum(got.values()) == 200
-    assert got["a", "x", "1"] == 10 and got["a", "x", "2"] == 40  # what 1 lacks goes to its sibling 2
-    assert got["a", "y", "1"] == 50 and got["b", "x", "1"] == 100
-    assert mixing.budgets(supply, 10**6) == supply and mixing.budgets({}, 5) == {}
-    weighted = mixing.budgets(supply, 100, {("b",): 3})
-    assert weighted["b", "x", "1"] == 75
+def fill_plainly(amount, children):
+    """Shares of children {name: (supply, weight)}, as fractions: by weight, what one can't take refilled among the others."""
+    from fractions import Fraction
+
+    share, left, active = dict.fromkeys(children, Fraction(0)), Fraction(amount), {c for c, (s, w) in children.items() if w > 0 and s > 0}
+    while active and left > 0:
+        per = left / sum(children[c][1] for c in active)
+        full = {c for c in active if per * children[c][1] >= children[c][0]}
+        if not full:
+            return share | {c: per * children[c][1] for c in active}
+        for c in full:
+            share[c] = Fraction(children[c][0])
+            left -= children[c][0]
+        active -= full
+    return share
+
+
+def budgets_of(spark, supply, budget, weights=None):
+    depth = len(next(iter(supply)))
+    rows = [(*map(mixing.code, k), v) for k, v in supply.items()]
+    frame = spark.createDataFrame(rows, ", ".join([*(f"l{i} string" for i in range(depth)), "supply long"]))
+    return {tuple(None if x == "null" else x[1:] for x in r[:depth]): r["budget"] for r in mixing.budgets(frame, budget, weights).collect()}
+
+
+def test_budgets_refill_siblings_before_ancestors(spark):
+    supply = {("a", "x", "1"): 10, ("a", "x", "2"): 100, ("a", "y", "1"): 100, ("b", "x", None): 1000}
+    got = budgets_of(spark, supply, 200)
+    assert got == {("a", "x", "1"): 10, ("a", "x", "2"): 40, ("a", "y", "1"): 50, ("b", "x", None): 100}  # what 1 lacks goes to its sibling 2
+    assert budgets_of(spark, supply, 10**6) == supply
+    assert budgets_of(spark, supply, 100, {("b",): 3})["b", "x", None] == 75
+    assert budgets_of(spark, supply, 100, {("b", "x", None): 0})["b", "x", None] == 0
+    most = {("a",): 10**17 + 1, ("b",): 10**17}
+    assert sum(budgets_of(spark, most, 10**17 + 1, {("a",): 1 / 3}).values()) == 10**17 + 1
+
+
+def test_budgets_against_plain_filling(spark):
+    r = random.Random(5)
+    supply = {(f"d{d}", f"l{x}", f"s{s}"): r.choice([0, 1, 7, r.randrange(10_000)]) for d in range(4) for x in range(4) for s in range(r.randrange(1, 9))}
+    weights = {p[:n]: r.choice([0, 0.5, 1, 2.25, 7]) for p in supply for n in (1, 2, 3) if r.random() < 0.6}
+    total = sum(supply.values())
+    w = lambda p: round(weights.get(p, 1) * mixing.WEIGHT_UNIT)
+    useful = {p: 0 if any(w(p[:n]) == 0 for n in (1, 2, 3)) else s for p, s in supply.items()}
+    for budget in (0, 17, total // 3, total):
+        got = budgets_of(spark, supply, budget, weights)
+        assert set(got) == set(supply) and sum(got.values()) == min(budget, sum(useful.values()))
+        level = {(): min(budget, sum(useful.values()))}
+        for depth in (1, 2, 3):
+            given = {}
+            for p, x in got.items():
+                given[p[:depth]] = given.get(p[:depth], 0) + x
+            for up, amount in level.items():
+                children = {q: (sum(s for p, s in useful.items() if p[:depth] == q), w(q)) for q in given if q[: depth - 1] == up}
+                for q, share in fill_plainly(amount, children).items():
+                    assert abs(given[q] - share) < 1  # whole tokens
+            level = given
 
 
 @needs_tables
@@ -366,6 +412,7 @@ def test_mixing_takes_prefixes(spark, awkward):
         assert taken <= leaf[0]["leaf_budget"] and max(r["copies"] for r in leaf) - min(r["copies"] for r in leaf) <= 1
         assert taken + max(over) >= min(leaf[0]["leaf_budget"], 2 * sum(r["n_tokens"] for r in leaf))
     assert mixing.mix_sources(docs.where("false")).count() == 0
+    assert mixing.mix_sources(docs, weights=mixing.TARGET_WEIGHTS).count() == docs.count()
 
 
 @needs_tables
