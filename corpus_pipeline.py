@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from joinreservoir.llm import decontam, mixing, neardup, sharding, toxicity
-from joinreservoir.llm.common import cut, table
+from joinreservoir.llm.common import cut, shared_folder, table
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -29,7 +29,7 @@ def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Half of the tokens, no document twice."""
-    gone = mixing.mix_sources(docs, fraction=0.5, epochs=1).where("copies = 0").select(F.col("doc_id").alias("id")).distinct()
+    gone = mixing.mix_sources(docs, fraction=0.5, epochs=1, weights=mixing.TARGET_WEIGHTS).where("copies = 0").select(F.col("doc_id").alias("id")).distinct()
     return neardup.with_ids(docs, cut(gone), "left_anti")
 
 
@@ -46,11 +46,13 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over the table documents, each written as Parquet in the shared checkpoint folder and read again."""
     docs = table(spark, sf_dir, "documents")
-    sc = spark.sparkContext
-    if sc.getCheckpointDir() is None:
-        cut(spark.range(1))
-    folder = f"{sc.getCheckpointDir()}/pipeline-{uuid.uuid4().hex}"
+    folder = f"{shared_folder(spark)}/pipeline-{uuid.uuid4().hex}"
+    path = spark._jvm.org.apache.hadoop.fs.Path
+    last = None
     for name, stage in STAGES[:-1]:
         stage(spark, docs, sf_dir).write.parquet(f"{folder}/{name}")
         docs = spark.read.parquet(f"{folder}/{name}")
+        if last is not None:  # the stage before is not read any more
+            path(last).getFileSystem(spark._jsc.hadoopConfiguration()).delete(path(last), True)
+        last = f"{folder}/{name}"
     return STAGES[-1][1](spark, docs, sf_dir)
