@@ -29,6 +29,8 @@ from .common import Words, cut, mix, portions, ship, shingles, slices
 ROOT, HALF = 10, 2
 #: Ids up to this number are broadcast (8 MB); more are joined by a shuffle.
 BROADCAST_IDS = 500_000
+#: Pairs of one document that are confirmed in one part.
+PART_PAIRS = 500
 
 
 def _masks() -> tuple[np.ndarray, np.ndarray]:
@@ -93,11 +95,19 @@ def fetch_sets(docs: DataFrame, ids: DataFrame, k: int) -> DataFrame:
 
 
 def confirm(sets: DataFrame, pairs: DataFrame, percent: int) -> DataFrame:
-    """The pairs (x, y) whose sets have 100 * intersection >= percent * union."""
-    left = sets.select(F.col("id").alias("x"), F.col("items").alias("p"))
+    """The pairs (x, y) whose sets have 100 * intersection >= percent * union.
+
+    An x of many pairs (the hub of a large cluster) is dealt over parts of about PART_PAIRS pairs, its set sent to each.
+    """
+    many = cut(pairs.groupBy("x").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > PART_PAIRS).select("x", F.ceil(F.col("n") / PART_PAIRS).cast("int").alias("parts")))
+    few = many.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
+    parts = F.coalesce("parts", F.lit(1))
+    dealt = pairs.join(F.broadcast(many) if few else many, "x", "left").select("x", "y", F.pmod(F.xxhash64("y"), parts).cast("int").alias("part"))
+    left = sets.select(F.col("id").alias("x"), F.col("items").alias("p")).join(F.broadcast(many) if few else many, "x", "left")
+    left = left.select("x", "p", F.explode(F.sequence(F.lit(0), parts - 1)).alias("part"))
     right = sets.select(F.col("id").alias("y"), F.col("items").alias("q"))
     n, m = F.size("p"), F.size("q")
-    both = pairs.join(left, "x").join(right, "y").where(100 * F.least(n, m) >= percent * F.greatest(n, m))
+    both = dealt.join(left, ["x", "part"]).join(right, "y").where(100 * F.least(n, m) >= percent * F.greatest(n, m))
     both = both.select("x", "y", (n + m).alias("total"), F.size(F.array_intersect("p", "q")).alias("common"))
     return cut(both.where(100 * F.col("common") >= percent * (F.col("total") - F.col("common"))).select("x", "y").distinct())
 

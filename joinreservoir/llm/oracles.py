@@ -47,19 +47,21 @@ repeated AS (SELECT doc_id, count(DISTINCT i + j) AS n FROM twice, range(8) r(j)
 counts AS (
     SELECT b.doc_id, lang, n_words, length(solid) AS word_chars, [{classes}] AS c, [{common}] AS m, {characters(CLASSES[4])} AS n_symbols,
         len(lines) - len(list_distinct(lines)) AS n_dup_lines, coalesce(r.n, 0) AS n_repeat_words FROM base b LEFT JOIN repeated r USING (doc_id)),
+placed AS (SELECT * REPLACE (CASE WHEN lang = 'other' AND 2 * (word_chars - list_sum(c)) > word_chars THEN 'other script' ELSE lang END AS lang),
+    n_words < 20 OR 100 * n_repeat_words > 30 * n_words AS base_failed FROM counts),
 bins AS (
-    SELECT doc_id, lang, 'c' AS kind, unnest(range({len(CLASSES) + 1})) AS bin, unnest(list_append(c, word_chars - list_sum(c))) AS n FROM counts
-    UNION ALL SELECT doc_id, lang, 'w', unnest(range({len(LIST) + 1})), unnest(list_append(m, n_words - list_sum(m))) FROM counts),
+    SELECT doc_id, lang, 'c' AS kind, unnest(range({len(CLASSES) + 1})) AS bin, unnest(list_append(c, word_chars - list_sum(c))) AS n, base_failed FROM placed
+    UNION ALL SELECT doc_id, lang, 'w', unnest(range({len(LIST) + 1})), unnest(list_append(m, n_words - list_sum(m))), base_failed FROM placed),
 totals AS (SELECT doc_id, kind, greatest(sum(n), 1) AS total FROM bins GROUP BY ALL),
-refs AS (SELECT lang, kind, bin, sum(n) AS n FROM bins GROUP BY ALL),
+refs AS (SELECT lang, kind, bin, sum(n) AS n FROM bins WHERE NOT base_failed GROUP BY ALL),
 shares AS (SELECT lang, kind, bin, n / greatest(sum(n) OVER (PARTITION BY lang, kind), 1) AS q FROM refs),
 terms AS (SELECT doc_id, kind, n / total AS p, q FROM bins JOIN totals USING (doc_id, kind) JOIN shares USING (lang, kind, bin)),
 distances AS (
     SELECT doc_id, kind, sqrt(greatest(0, sum(CASE WHEN p > 0 THEN p * log2(2 * p / (p + q)) ELSE 0 END + CASE WHEN q > 0 THEN q * log2(2 * q / (p + q)) ELSE 0 END) / 2)) AS d
     FROM terms GROUP BY ALL),
-judged AS (SELECT k.*, n_words < 20 OR 100 * n_repeat_words > 30 * n_words AS base_failed, a.d AS by_class, b.d AS by_word
-    FROM counts k JOIN distances a ON a.doc_id = k.doc_id AND a.kind = 'c' JOIN distances b ON b.doc_id = k.doc_id AND b.kind = 'w')
+judged AS (SELECT k.*, a.d AS by_class, b.d AS by_word
+    FROM placed k LEFT JOIN distances a ON a.doc_id = k.doc_id AND a.kind = 'c' LEFT JOIN distances b ON b.doc_id = k.doc_id AND b.kind = 'w')
 SELECT doc_id, CAST(n_words AS BIGINT) AS n_words, CAST(word_chars AS BIGINT) AS word_chars, CAST(n_symbols AS BIGINT) AS n_symbols, CAST(n_dup_lines AS BIGINT) AS n_dup_lines,
     CAST(n_repeat_words AS BIGINT) AS n_repeat_words, base_failed,
-    NOT base_failed AND (word_chars < {MIN_CHARS} OR by_class <= {MOST_CLASS}) AND (n_words < {MIN_WORDS} OR by_word <= {MOST_WORD}) AS kept
+    NOT base_failed AND (word_chars < {MIN_CHARS} OR coalesce(by_class, 0) <= {MOST_CLASS}) AND (n_words < {MIN_WORDS} OR coalesce(by_word, 0) <= {MOST_WORD}) AS kept
 FROM judged"""

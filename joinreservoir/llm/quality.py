@@ -1,8 +1,9 @@
 """Quality rules by distribution divergence, in DataFrame functions alone.
 
 A text's character classes and its common words are two histograms. A language's reference is the histogram of all
-rows that carry this language (rows of other or no language share one reference). A text is rejected if its
-Jensen-Shannon distance to its reference is over a limit. A text too short for a histogram is not judged by it:
+rows that carry this language and pass the base rules; rows of other or no language have two references, for scripts
+of ASCII letters and for others. A text is rejected if its Jensen-Shannon distance to its reference is over a limit.
+(References can also be given: those of a trusted corpus.) A text too short for a histogram is not judged by it:
 the character histogram needs MIN_CHARS characters, the word histogram MIN_WORDS words.
 
 Words are runs without ASCII white space. Null, empty and blank texts have no words and fail the base rules. Rows
@@ -95,21 +96,22 @@ def shares(counts: Column, total: Column) -> Column:
 
 
 def references(rows: DataFrame) -> DataFrame:
-    """One row a language (five at most): the histograms of all its rows together."""
+    """One row a language (six at most): the histograms of all its rows together."""
     sums = [F.sum(F.get(c, F.lit(i))).alias(f"{c}{i}") for c, n in (("classes", len(CLASSES) + 1), ("common", len(LIST) + 1)) for i in range(n)]
     total = rows.groupBy("lang").agg(F.sum("word_chars").alias("chars"), F.sum("n_words").alias("words"), *sums)
     array = lambda c, n: F.array(*(F.col(f"{c}{i}") for i in range(n)))
     return total.select("lang", shares(array("classes", len(CLASSES) + 1), F.col("chars")).alias("class_ref"), shares(array("common", len(LIST) + 1), F.col("words")).alias("word_ref"))
 
 
-def judge(docs: DataFrame) -> DataFrame:
+def judge(docs: DataFrame, given: DataFrame | None = None) -> DataFrame:
     """doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept, class_distance, word_distance.
 
-    A distance is null where the text is too short for it.
+    A distance is null where the text is too short for it, or has no reference. given: references() of other rows.
     """
-    rows = cut(measures(docs))
-    rows = rows.join(F.broadcast(references(rows)), "lang")
     failed = (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words"))
+    script = F.when((F.col("lang") == "other") & (2 * F.element_at("classes", -1) > F.col("word_chars")), F.lit("other script")).otherwise(F.col("lang"))
+    rows = cut(measures(docs).withColumn("lang", script))
+    rows = rows.join(F.broadcast(references(rows.where(~failed)) if given is None else given), "lang", "left")
     by_class = F.when(F.col("word_chars") >= MIN_CHARS, divergence(shares(F.col("classes"), F.col("word_chars")), F.col("class_ref")))
     by_word = F.when(F.col("n_words") >= MIN_WORDS, divergence(shares(F.col("common"), F.col("n_words")), F.col("word_ref")))
     rows = rows.withColumns({"base_failed": failed, "class_distance": by_class, "word_distance": by_word})

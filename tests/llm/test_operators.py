@@ -163,6 +163,18 @@ def test_quality_measures_and_verdict(spark, awkward):
     assert judged and all(r["kept"] for r in judged)
 
 
+def test_quality_references(spark):
+    """Junk that fails the base rules doesn't shape its language's reference; an empty table gives no rows."""
+    junk = [(i, "x9#z " * 200, "en") for i in range(20)]
+    r = random.Random(2)
+    good = [(100 + i, " ".join(r.choice(["the", "of", "and", "house", "river", "walk", "green", "to", "in", "stone", "is", "was"]) for _ in range(300)), "en") for i in range(10)]
+    strange = (200, " ".join(f"{a}#|{b}" for a, b in zip(range(1000, 1200), range(5000, 5200))), "en")
+    rows = {x["doc_id"]: x for x in quality.judge(spark.createDataFrame([*junk, *good, strange, (300, "слово и дело " + " ".join(f"слов{c}" for c in "абвгдежзиклмнопрстуфхц"), None)], "doc_id long, text string, lang string")).collect()}
+    assert all(rows[i]["base_failed"] for i in range(20)) and all(rows[100 + i]["kept"] for i in range(10))
+    assert not rows[200]["base_failed"] and not rows[200]["kept"] and rows[300]["kept"]
+    assert quality.judge(spark.createDataFrame([], "doc_id long, text string, lang string")).count() == 0
+
+
 def test_divergence(spark):
     row = spark.range(1).select(F.array(F.lit(0.5), F.lit(0.5), F.lit(0.0)).alias("p"), F.array(F.lit(0.0), F.lit(0.5), F.lit(0.5)).alias("q")).select(quality.divergence(F.col("p"), F.col("q")).alias("d"), quality.divergence(F.col("p"), F.col("p")).alias("same")).first()
     assert abs(row["d"] - 0.5**0.5) < 1e-12 and row["same"] == 0
