@@ -45,7 +45,10 @@ class Positions:
 
 
 def register_sample(spark: SparkSession, name: str, sample: DataFrame, m: int) -> None:
-    """Make a sample of at most m rows readable in SQL as `SELECT * FROM name()`. The function carries the rows."""
+    """Make a sample of at most m rows readable in SQL as `SELECT * FROM name()`.
+
+    The function carries the rows in its code, to every task that calls it: for samples of some thousand rows.
+    """
     rows = [tuple(r) for r in sample.limit(m + 1).collect()]
     if len(rows) > m:
         raise ValueError(f"{name}: the sample has more than {m} rows")
@@ -57,6 +60,12 @@ def register_sample(spark: SparkSession, name: str, sample: DataFrame, m: int) -
     spark.udtf.register(name, F.udtf(Sample, returnType=sample.schema))
 
 
+def register_sizes(spark: SparkSession, sizes: dict[str, int]) -> None:
+    """Make join_size(name) known to SQL, over a view of the given sizes (a row for each query)."""
+    spark.createDataFrame(list(sizes.items()), "name string, size long").createOrReplaceTempView("join_sizes")
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION join_size(asked STRING) RETURNS BIGINT RETURN (SELECT max(size) FROM join_sizes WHERE name = asked)")
+
+
 def register(spark: SparkSession) -> None:
     spark.udtf.register("positions", Positions)
     spark.udf.register("mixed_digits", digits)

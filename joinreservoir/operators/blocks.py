@@ -310,6 +310,16 @@ class Blocks:
             places = asked.selectExpr(f"{low} AS low", f"{high} AS high").distinct().collect()  # at most a pair of blocks for each
         return sorted({i for a, z in places for i in self.ids[a - 1 : z]})
 
+    def range_total(self, asked: DataFrame, column: str, low: str, high: str) -> DataFrame:
+        """asked with `total`, the weight of the rows whose first order column is in [low, high)."""
+        both = None
+        for i, end in enumerate((low, high)):
+            side = asked.selectExpr(f"struct({', '.join(asked.columns)}) AS vertex_asked", f"{i} AS side_asked", f"CAST({end} AS {self.type[column].simpleString()}) AS {column}", "0 AS fa", "-1 AS fb")
+            both = side if both is None else both.union(side)
+        found = self.before(both, [column])
+        ends = found.groupBy("vertex_asked").agg(F.expr("max(CASE WHEN side_asked = 1 THEN before END) - max(CASE WHEN side_asked = 0 THEN before END) AS total"))
+        return ends.select("vertex_asked.*", "total")
+
     # equality: the rows of keys
 
     def matching(self, keys: DataFrame, columns: list[str], own: list[str]) -> DataFrame:

@@ -21,6 +21,15 @@ def op(name: str, sql: str | None):
     return keep
 
 
+#: Rows up to which a side is broadcast.
+BROADCAST_ROWS = 500_000
+
+
+def small_side(df):
+    """df to be broadcast, if it is counted to be small enough; else as it is."""
+    return F.broadcast(df) if df.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else df
+
+
 # scans, projections, filters
 
 op("scan_parquet", "SELECT * FROM nation")(lambda t: t("nation"))
@@ -46,7 +55,7 @@ def _orders_lines(hint: str):
 op("join_hash", _OL)(_orders_lines("shuffle_hash"))
 op("join_sort_merge", _OL)(_orders_lines("merge"))
 op("join_broadcast", "SELECT s_nationkey, count(*) AS n, CAST(sum(CAST(l_quantity AS DECIMAL(18,2))) AS DECIMAL(38,2)) AS quantity FROM lineitem JOIN supplier ON l_suppkey = s_suppkey GROUP BY s_nationkey")(
-    lambda t: t("lineitem").join(t("supplier"), c("l_suppkey") == c("s_suppkey")).groupBy("s_nationkey").agg(F.count(F.lit(1)).alias("n"), F.sum(c("l_quantity").cast(MONEY)).cast("decimal(38,2)").alias("quantity")))
+    lambda t: t("lineitem").join(small_side(t("supplier").select("s_suppkey", "s_nationkey")), c("l_suppkey") == c("s_suppkey")).groupBy("s_nationkey").agg(F.count(F.lit(1)).alias("n"), F.sum(c("l_quantity").cast(MONEY)).cast("decimal(38,2)").alias("quantity")))
 op("join_theta_nested_loop", "SELECT count(*) AS n FROM supplier, customer WHERE s_acctbal < c_acctbal")(lambda t: t("supplier").join(t("customer"), c("s_acctbal") < c("c_acctbal")).agg(F.count(F.lit(1)).alias("n")))
 
 
@@ -93,7 +102,7 @@ for _how, _sql in (("left", "LEFT"), ("right", "RIGHT"), ("full", "FULL")):
         lambda t, how=_how: t("nation").where("n_nationkey < 20").join(t("supplier").where("s_nationkey >= 5"), c("n_nationkey") == c("s_nationkey"), how).select("n_name", "s_suppkey"))
 op("join_cross", "SELECT a.r_name AS a, b.r_name AS b FROM region a, region b")(lambda t: t("region").select(c("r_name").alias("a")).crossJoin(t("region").select(c("r_name").alias("b"))))
 op("join_lateral", "SELECT c_custkey, max(o_totalprice) AS best FROM customer JOIN orders ON c_custkey = o_custkey GROUP BY c_custkey")(
-    lambda t: t("customer").join(t("orders").groupBy("o_custkey").agg(F.max("o_totalprice").alias("best")), c("c_custkey") == c("o_custkey")).select("c_custkey", "best"))
+    lambda t: t("customer").lateralJoin(t("orders").where(c("o_custkey") == c("c_custkey").outer()).select(c("o_totalprice").alias("best")).orderBy(F.desc("best")).limit(1)).select("c_custkey", "best"))
 
 # aggregations
 

@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .functions.udx import grouped_reservoir
 from .operators import baseline, draw, estimate
+from .operators.blocks import shared_folder
 from .operators.index import JoinIndex, vertices
 from .operators.maintain import JoinSynopsis
 from .operators.prefix import cut
@@ -15,6 +18,7 @@ from .plans import workloads as wl
 from .plans.fk import contract, verify
 from .plans.parse import from_sql
 from .plans.spec import QuerySpec, SynopsisSpec
+from .queries_maintained import LIBRARY as MAINTAINED
 from .queries_synopsis import LIBRARY as SYNOPSIS
 from .sources.tables import table
 from .streaming import jobs
@@ -90,16 +94,6 @@ def positions_sql(w: wl.Workload, m: int = M) -> str:
     return f"SELECT pos, {columns} FROM ({w.positions_sql(m)})"
 
 
-def fk_at_positions(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """As many results of the contracted workload at its own positions; checked to be join results, all different."""
-    spec, _ = contract(wl.WX.spec(spark, sf_dir), wl.WX.fks)
-    index = JoinIndex(spec)
-    root = next(iter(spec.tables))
-    rows = index.get(draw.spread_positions(index, M, index.blocks(root, None).total), root)
-    ok = (F.col("l1__l1__l_partkey") == F.col("l2__l2__l_partkey")) & (F.col("l1__o1__o_orderkey") == F.col("l1__l1__l_orderkey")) & (F.col("l2__c__c_custkey") == F.col("l2__o2__o_custkey"))
-    return rows.agg(F.count(F.lit(1)).alias("n"), F.sum(F.when(ok, 0).otherwise(1)).alias("wrong"))
-
-
 def slice_of(w: wl.Workload, lo: int, hi: int):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         index = JoinIndex(w.spec(spark, sf_dir))
@@ -168,20 +162,6 @@ def incremental_size(spark: SparkSession, sf_dir: str) -> DataFrame:
 AFTER_SQL = "WITH a AS (SELECT l_partkey, count(*) AS n FROM lineitem WHERE (l_orderkey + l_partkey) % 9 <> 4 GROUP BY 1), s AS (SELECT CAST(sum(n * n) AS BIGINT) AS w FROM a) SELECT w AS join_size, least(w, 500) AS sampled, least(w, 500) AS distinct_rows, least(w, 500) AS alive FROM s"
 
 
-def sample_check(kind: SynopsisSpec):
-    """Counts over a fresh sample of WX: rows, different rows, and rows that break a join predicate."""
-
-    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        s = JoinSynopsis(wl.WX.spec(spark, sf_dir), kind)
-        rows = s.read()
-        ok = (F.col("o1__o_orderkey") == F.col("l1__l_orderkey")) & (F.col("l1__l_partkey") == F.col("l2__l_partkey")) & (F.col("l2__l_orderkey") == F.col("o2__o_orderkey")) & (F.col("o2__o_custkey") == F.col("c__c_custkey"))
-        got = rows.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(F.when(ok, 0).otherwise(1)), F.lit(0)).alias("wrong")).first()
-        values = {"n": got["n"], "wrong": int(got["wrong"])} if kind.kind != "bernoulli" else {"wrong": int(got["wrong"]), "within": int(abs(got["n"] - s.size * kind.p) <= 6 * (s.size * kind.p) ** 0.5 + 1)}
-        return one_row(spark, **values)
-
-    return run
-
-
 def residual(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All results of the cyclic workload: the tree's results by number, then the predicate left over."""
     index = JoinIndex(wl.WC.spec(spark, sf_dir))
@@ -221,25 +201,14 @@ def round_trip(kind: str, name: str):
     """A table written and read again in another format."""
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        import uuid
-
         df = table(spark, sf_dir, name)
-        cut(spark.range(1))
-        path = f"{spark.sparkContext.getCheckpointDir()}/trip-{uuid.uuid4().hex}"
+        path = f"{shared_folder(spark)}/trip-{uuid.uuid4().hex}"
         df.write.format(kind).save(path)
         return spark.read.schema(df.schema).format(kind).load(path)
 
     return run
 
 
-def several_numbers(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Draws with a random number at each level: how many, and how many are no join results."""
-    index = JoinIndex(wl.WX.spec(spark, sf_dir))
-    rows = index.materialise(draw.walk_multi(index, 500, 11, "l1"))
-    ok = (F.col("o1__o_orderkey") == F.col("l1__l_orderkey")) & (F.col("l1__l_partkey") == F.col("l2__l_partkey")) & (F.col("o2__o_custkey") == F.col("c__c_custkey"))
-    return rows.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(F.when(ok, 0).otherwise(1)), F.lit(0)).cast("long").alias("wrong"))
-
-
 def estimated_sum(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Whether the exact sum of a measure over WX is within six errors of its estimate from 1,000 rows."""
     s = JoinSynopsis(wl.WX.spec(spark, sf_dir), SynopsisSpec("wor", m=1000))
@@ -255,19 +224,20 @@ def queries() -> dict:
     out |= {f"{n}_size": size_of(w) for n, w in wl.ALL.items()}
     out |= {f"{w.name}_fk_size": size_of(w, True) for w in (wl.WX, wl.WY, wl.WZ)}
     out |= {f"{n}_at_positions": at_positions(wl.ALL[n]) for n in POSITIONED}
-    out |= {"wx_fk_at_positions": fk_at_positions, "wx_slice": slice_of(wl.WX, 1000, 1200), "wz_messages_part": messages_part, "wx_delta_new_results": delta_new_results, "wx_after_updates": incremental_size, "wc_residual": residual, "symmetric_wx_new_results": symmetric_count}
+    out |= {"wx_slice": slice_of(wl.WX, 1000, 1200), "wz_messages_part": messages_part, "wx_delta_new_results": delta_new_results, "wx_after_updates": incremental_size, "wc_residual": residual, "symmetric_wx_new_results": symmetric_count}
     out |= {"wx_vertices": lambda s, d: vertices(table(s, d, "lineitem"), ["l_orderkey", "l_partkey"]), "wy_root_weights_supplier": root_weights(wl.WY, "s", "s_suppkey"), "wb_event_weights": root_weights(wl.wb(300), "e2", "ts_us"), "wi_supplier_weights": root_weights(wl.WI, "s", "s_acctbal")}
-    out |= {"wx_sample_wor": sample_check(SynopsisSpec("wor", m=1000)), "wx_sample_wr": sample_check(SynopsisSpec("wr", m=1000)), "wx_sample_bernoulli": sample_check(SynopsisSpec("bernoulli", p=1e-3))}
     out |= {name: run for name, run, _ in FKS}
-    out |= {"wi_parsed_size": parsed_size, "wx_several_numbers": several_numbers, "wx_estimated_sum": estimated_sum}
+    out |= {"wi_parsed_size": parsed_size, "wx_estimated_sum": estimated_sum}
     out |= {f"scan_{k}": round_trip(k, "nation") for k in ("csv", "json", "orc")}
     out |= {name: (lambda s, d, f=f: f(lambda n: table(s, d, n))) for name, (f, _) in LIBRARY.items()}
-    out |= {"st_tumbling": jobs.tumbling, "st_sliding": jobs.sliding, "st_session": jobs.session, "st_dedup": jobs.dedup, "st_watermark_late": jobs.late_rows, "st_synopsis_expiry": jobs.synopsis_over_window, "join_stream_static": jobs.stream_static, "join_stream_stream": jobs.stream_stream}
-    out |= {name: run for name, (run, _) in SYNOPSIS.items()}
+    out |= {"st_tumbling": jobs.tumbling, "st_sliding": jobs.sliding, "st_session": jobs.session, "st_dedup": jobs.dedup, "st_synopsis_expiry": jobs.synopsis_over_window, "join_stream_static": jobs.stream_static, "join_stream_stream": jobs.stream_stream}
+    out |= {name: run for name, (run, _) in (SYNOPSIS | MAINTAINED).items()}
+    out |= {"wz_at_positions": at_positions(wl.WZ)}
     return out | {"udaf_reservoir": lambda s, d: grouped_reservoir(table(s, d, "events").select("user_id", "event_id"), ["user_id"], 3, 5).groupBy("user_id").agg(F.count(F.lit(1)).alias("n"))}
 
 
-POSITIONED = ["wx", "wy", "wzf", "wb_d300", "wbu", "wi", "wn", "ws", "wd", "wdb", "wv"]
+#: Workloads whose results DuckDB can list; WZ has too many.
+POSITIONED = ["wx", "wy", "wzf", "wb_d300", "wbu", "wi", "wi3", "wn", "ws", "wd", "wdb", "wv", "wl"]
 
 
 def oracle_sql() -> dict[str, str]:
@@ -275,25 +245,22 @@ def oracle_sql() -> dict[str, str]:
     out |= {f"{n}_size": w.size_sql() for n, w in wl.ALL.items()}
     out |= {f"{w.name}_fk_size": w.size_sql() for w in (wl.WX, wl.WY, wl.WZ)}
     out |= {f"{n}_at_positions": positions_sql(wl.ALL[n]) for n in POSITIONED}
-    out |= {"wx_fk_at_positions": f"SELECT CAST({M} AS BIGINT) AS n, CAST(0 AS BIGINT) AS wrong", "wx_slice": slice_sql(wl.WX, 1000, 1200), "wz_messages_part": MESSAGES_PART, "wx_delta_new_results": DELTA_SQL, "wx_after_updates": AFTER_SQL}
+    out |= {"wx_slice": slice_sql(wl.WX, 1000, 1200), "wz_messages_part": MESSAGES_PART, "wx_delta_new_results": DELTA_SQL, "wx_after_updates": AFTER_SQL}
     out |= {"symmetric_wx_new_results": f"SELECT CAST(sum(new_results) AS BIGINT) AS new_results FROM ({DELTA_SQL})"}
     out["wc_residual"] = f"SELECT c.c_custkey AS c__c_custkey, o.o_orderkey AS o__o_orderkey, l.l_linenumber AS l__l_linenumber, s.s_suppkey AS s__s_suppkey {wl.WC.joined()}"
     out["wx_vertices"] = "SELECT l_orderkey, l_partkey, count(*) AS n_tuples FROM lineitem GROUP BY ALL"
     for name, w, a, key in (("wy_root_weights_supplier", wl.WY, "s", "s_suppkey"), ("wb_event_weights", wl.wb(300), "e2", "ts_us"), ("wi_supplier_weights", wl.WI, "s", "s_acctbal")):
         out[name] = f"SELECT {a}.{key} AS {key}, count(*) AS w {w.joined()} GROUP BY 1"
-    out |= {"wx_sample_wor": "SELECT CAST(1000 AS BIGINT) AS n, CAST(0 AS BIGINT) AS wrong", "wx_sample_wr": "SELECT CAST(1000 AS BIGINT) AS n, CAST(0 AS BIGINT) AS wrong", "wx_sample_bernoulli": "SELECT CAST(0 AS BIGINT) AS wrong, CAST(1 AS BIGINT) AS within"}
     out |= {name: sql for name, _, sql in FKS}
     out["wi_parsed_size"] = "SELECT count(*) AS join_size FROM supplier, customer WHERE s_acctbal < c_acctbal AND c_mktsegment = 'BUILDING'"
-    out["wx_several_numbers"] = "SELECT CAST(500 AS BIGINT) AS n, CAST(0 AS BIGINT) AS wrong"
     out["wx_estimated_sum"] = f"SELECT join_size, CAST(1 AS BIGINT) AS within FROM ({wl.WX.size_sql()})"
     out |= {f"scan_{k}": "SELECT * FROM nation" for k in ("csv", "json", "orc")}
     out |= {name: sql for name, (_, sql) in LIBRARY.items() if sql}
-    out |= {name: sql for name, (_, sql) in SYNOPSIS.items() if sql}
+    out |= {name: sql for name, (_, sql) in (SYNOPSIS | MAINTAINED).items() if sql}
     hour = 3_600_000_000
     out["st_tumbling"] = f"SELECT epoch_us(ts) // {hour} * {hour} AS start_us, event_type, count(*) AS n FROM events GROUP BY ALL"
     out["st_sliding"] = f"SELECT start_us, count(*) AS n FROM (SELECT unnest([epoch_us(ts) // {hour} * {hour}, epoch_us(ts) // {hour} * {hour} - {hour}]) AS start_us FROM events) GROUP BY ALL"
     out["st_session"] = "WITH a AS (SELECT user_id, epoch_us(ts) AS us, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) < 1800000000 THEN 0 ELSE 1 END AS new FROM events), b AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY us) AS g FROM a) SELECT min(us) AS start_us, user_id, count(*) AS n FROM b GROUP BY user_id, g"
-    out["st_watermark_late"] = f"SELECT epoch_us(ts) // {hour} * {hour} AS start_us, count(*) AS n FROM events GROUP BY ALL"
     out["st_synopsis_expiry"] = "WITH n AS (SELECT user_id, count(*) AS n FROM events WHERE epoch_us(ts) >= (SELECT max(epoch_us(ts)) FROM events) - 21600000000 GROUP BY 1), w AS (SELECT CAST(sum(n * n) AS BIGINT) AS w FROM n) SELECT w AS join_size, least(w, 200) AS sampled, least(w, 200) AS alive FROM w"
     out["st_dedup"] = "SELECT DISTINCT user_id, event_type FROM events"
     out["join_stream_static"] = "SELECT event_id, c_nationkey FROM events JOIN customer ON user_id = c_custkey"

@@ -14,10 +14,11 @@ from .functions import udx
 from .operators import baseline, draw, estimate
 from .operators.index import JoinIndex
 from .operators.maintain import JoinSynopsis
+from .operators.blocks import shared_folder
 from .operators.prefix import cut, row_number
 from .operators.state import restore, save
 from .plans import workloads as wl
-from .plans.spec import QuerySpec, SynopsisSpec
+from .plans.spec import SynopsisSpec
 from .sources.tables import arrival_batches, table
 from .streaming import jobs
 
@@ -37,10 +38,6 @@ def one_row(spark: SparkSession, **values: int) -> DataFrame:
     return spark.createDataFrame([tuple(values.values())], ", ".join(f"{k} long" for k in values))
 
 
-def constant(**values: int) -> str:
-    return "SELECT " + ", ".join(f"CAST({v} AS BIGINT) AS {k}" for k, v in values.items())
-
-
 def wrong_wx(rows: DataFrame) -> dict[str, int]:
     """Rows of WX, and how many of them break a join predicate."""
     ok = (c("o1__o_orderkey") == c("l1__l_orderkey")) & (c("l1__l_partkey") == c("l2__l_partkey")) & (c("l2__l_orderkey") == c("o2__o_orderkey")) & (c("o2__o_custkey") == c("c__c_custkey"))
@@ -67,14 +64,6 @@ for _w in (wl.WX, wl.WY, wl.WZF, wl.wb(300), wl.WBU, wl.WN):
 # kinds, arms and baselines
 
 
-@query("wx_sample_per_item", constant(n=200, wrong=0))
-def per_item(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A random number for each result of one nation's customers, without skips."""
-    spec = wl.WX.spec(spark, sf_dir)
-    spec = QuerySpec({**spec.tables, "c": spec.tables["c"].where("c_nationkey = 7")}, spec.joins)
-    return one_row(spark, **wrong_wx(JoinSynopsis(spec, SynopsisSpec("wor", m=200), skips=False).read()))
-
-
 def after_deletes(kind: SynopsisSpec):
     """What a synopsis of WX is after a delete batch: its size, rows that are gone, and whether its length is right."""
 
@@ -83,8 +72,8 @@ def after_deletes(kind: SynopsisSpec):
         s = JoinSynopsis(spec, kind)
         gone = cut(spec.tables["l1"].where("(l_orderkey + l_partkey) % 9 = 4"))
         s.apply(deletes={"l1": gone, "l2": gone})
-        ids = F.broadcast(gone.select("rid"))
-        dead = s.sample.join(ids, (c("rid_l1") == c("rid")) | (c("rid_l2") == c("rid")), "left_semi").count()
+        ids = gone.select("rid")
+        dead = s.sample.select(F.explode(F.array("rid_l1", "rid_l2")).alias("rid")).join(ids, "rid", "left_semi").count()
         n, expected = s.sample.count(), s.size * kind.p if kind.kind == "bernoulli" else min(kind.m, s.size) if kind.kind == "wor" else kind.m
         return one_row(spark, join_size=s.size, dead=dead, within=int(abs(n - expected) <= (6 * expected**0.5 + 1 if kind.kind == "bernoulli" else 0)))
 
@@ -96,29 +85,6 @@ for _k in (SynopsisSpec("wor", m=300), SynopsisSpec("wr", m=300), SynopsisSpec("
     query(f"wx_after_deletes_{_k.kind}", _LEFT)(after_deletes(_k))
 
 
-@query("symmetric_wy_after_deletes", "WITH l AS (SELECT count(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer c2 ON o_custkey = c2.c_custkey JOIN supplier ON l_suppkey = s_suppkey JOIN customer c1 ON c1.c_nationkey = s_nationkey WHERE c1.c_mktsegment = 'BUILDING' AND (l_orderkey + l_partkey) % 9 <> 4) SELECT least(n, 300) AS kept, CAST(0 AS BIGINT) AS dead FROM l")
-def symmetric_after_deletes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The symmetric join's sample over WY with one segment of c1: purged, and drawn again from the whole join."""
-    spec = wl.WY.spec(spark, sf_dir)
-    spec = baseline.with_rids(QuerySpec({**spec.tables, "c1": spec.tables["c1"].where("c_mktsegment = 'BUILDING'")}, spec.joins))
-    b = baseline.SymmetricJoin(spec, 300)
-    gone = cut(spec.tables["l"].where("(l_orderkey + l_partkey) % 9 = 4"))
-    b.delete({"l": gone})
-    dead = b.sample.join(F.broadcast(gone.select(c("rid").alias("l__rid"))), "l__rid", "left_semi").count()
-    return one_row(spark, kept=b.sample.count(), dead=dead)
-
-
-@query("wx_full_join_sample", constant(n=500, wrong=0))
-def full_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return one_row(spark, **wrong_wx(baseline.full_join_sample(wl.WX.spec(spark, sf_dir), 500, 3)))
-
-
-@query("wx_sample_then_join", constant(wrong=0))
-def tables_sampled_first(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The negative control: its rows are join results, but not independent of each other."""
-    return one_row(spark, wrong=wrong_wx(baseline.sample_then_join(wl.WX.spec(spark, sf_dir), 1e-3, 3))["wrong"])
-
-
 @query("wx_full_by_nation", f"SELECT c.c_nationkey AS c__c_nationkey, count(*) AS n {wl.WX.joined()} GROUP BY 1")
 def chain_in_full(spark: SparkSession, sf_dir: str) -> DataFrame:
     return baseline.full_join(wl.WX.spec(spark, sf_dir)).groupBy("c__c_nationkey").agg(F.count(F.lit(1)).alias("n"))
@@ -132,7 +98,7 @@ def tree_in_full(spark: SparkSession, sf_dir: str) -> DataFrame:
 # estimators
 
 
-@query("wx_estimates", constant(average=1, ratio=1, median=1, groups=1))
+@query("wx_estimates", f"SELECT join_size, CAST(1 AS BIGINT) AS average, CAST(1 AS BIGINT) AS ratio, CAST(1 AS BIGINT) AS median, CAST(1 AS BIGINT) AS groups FROM ({wl.WX.size_sql()})")
 def estimates(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Whether average, ratio, median and a group's count from 2,000 results are within six errors of the exact values."""
     s = JoinSynopsis(wl.WX.spec(spark, sf_dir), SynopsisSpec("wor", m=2000))
@@ -146,27 +112,12 @@ def estimates(spark: SparkSession, sf_dir: str) -> DataFrame:
     group = estimate.grouped_counts(rows.withColumn("low", c("l1__l_quantity") <= 25), ["low"], s.size, rows.count()).where("low").first()
     near = lambda e, x: int(abs(e["estimate"] - x) <= 6 * e["error"])
     below = lines.join(per_part, "l_partkey").agg(F.sum(F.when(c("l_quantity") <= median, c("n"))) / F.sum("n")).first()[0]
-    return one_row(spark, average=near(avg, true["q"] / true["w"]), ratio=near(ratio, true["e"] / true["q"]), median=int(0.4 < below < 0.6), groups=near(group, true["low"]))
+    return one_row(spark, join_size=s.size, average=near(avg, true["q"] / true["w"]), ratio=near(ratio, true["e"] / true["q"]), median=int(0.4 < below < 0.6), groups=near(group, true["low"]))
 
 
 # functions, sources, state, streams
 
 
-@query("udtf_join_sample", constant(n=400, wrong=0))
-def sample_in_sql(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A synopsis read by a table function in SQL, joined back to a table there."""
-    s = JoinSynopsis(wl.WX.spec(spark, sf_dir), SynopsisSpec("wor", m=400))
-    name = f"wx_sample_{uuid.uuid4().hex[:8]}"
-    udx.register_sample(spark, name, s.read(), 400)
-    return one_row(spark, **wrong_wx(spark.sql(f"SELECT * FROM {name}()")))
-
-
-@query("udtf_positions", constant(n=250, wrong=0))
-def positions_in_sql(spark: SparkSession, sf_dir: str) -> DataFrame:
-    udx.register(spark)
-    return spark.sql("SELECT count(*) AS n, count_if(l < 0 OR l >= 1000003) AS wrong FROM positions(250, 1000003, 7)")
-
-
 @query("udf_digits", "SELECT o_orderkey, o_orderkey % 7 AS a, o_orderkey // 7 % 11 AS b, o_orderkey // 77 % 13 AS c FROM orders")
 def digits_of_keys(spark: SparkSession, sf_dir: str) -> DataFrame:
     bases = F.array(*(F.lit(b).cast("long") for b in (7, 11, 13)))
@@ -181,8 +132,7 @@ def numbered(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("scan_text", "SELECT n_name AS value FROM nation")
 def lines_of_text(spark: SparkSession, sf_dir: str) -> DataFrame:
-    cut(spark.range(1))
-    path = f"{spark.sparkContext.getCheckpointDir()}/trip-{uuid.uuid4().hex}"
+    path = f"{shared_folder(spark)}/trip-{uuid.uuid4().hex}"
     table(spark, sf_dir, "nation", ["n_name"]).write.text(path)
     return spark.read.text(path)
 
@@ -196,8 +146,7 @@ def update_log(spark: SparkSession, sf_dir: str) -> DataFrame:
 def saved_and_restored(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A synopsis written as a version and read back from the shared folder."""
     s = JoinSynopsis(baseline.with_rids(wl.WX.spec(spark, sf_dir)), SynopsisSpec("wor", m=400))
-    cut(spark.range(1))
-    folder = f"{spark.sparkContext.getCheckpointDir()}/state-{uuid.uuid4().hex}"
+    folder = f"{shared_folder(spark)}/state-{uuid.uuid4().hex}"
     save(s, folder)
     back = restore(spark, folder, wl.WX.joins)
     return one_row(spark, join_size=back.size, **wrong_wx(back.read()))

@@ -9,6 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..operators.blocks import shared_folder
 from ..operators.prefix import cut
 
 
@@ -22,10 +23,7 @@ def source(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 def drain(spark: SparkSession, stream: DataFrame, mode: str) -> DataFrame:
     """Run a stream to the end of what is there; its last output (complete) or all of it (append) as a table."""
-    sc = spark.sparkContext
-    if sc.getCheckpointDir() is None:
-        cut(spark.range(1))
-    folder = f"{sc.getCheckpointDir()}/stream-{uuid.uuid4().hex}"
+    folder = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
 
     def write(batch: DataFrame, _: int) -> None:
         batch.write.mode("overwrite" if mode == "complete" else "append").parquet(f"{folder}/out")
@@ -97,44 +95,69 @@ def run_synopsis(spark: SparkSession, stream: DataFrame, apply: Callable[[DataFr
     stream.writeStream.option("checkpointLocation", checkpoint).trigger(availableNow=True).foreachBatch(apply).start().awaitTermination()
 
 
-def late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Counts per hour under a watermark of a day. All counts are put out again at each batch, so no row is dropped."""
-    s = source(spark, sf_dir, "events").withWatermark("ts", "1 day").groupBy(F.window("ts", "1 hour")).agg(F.count(F.lit(1)).alias("n"))
-    return drain(spark, s.select(F.unix_micros("window.start").alias("start_us"), "n"), "complete")
+MICROS = F.expr("timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01 00:00:00', ts)")
 
 
-def synopsis_over_window(spark: SparkSession, sf_dir: str, batches: int = 4, window_s: int = 6 * 3600, m: int = 200) -> DataFrame:
-    """A synopsis of a two-copy self-join by user, fed by a stream in time order; rows that leave the window are deletes.
+def arrivals(events: DataFrame, us: str, bounds: list[tuple[int, int]], folder: str) -> None:
+    """A file of the rows of each time range, in the order of their arrival."""
+    for low, high in bounds:
+        events.where((F.col(us) >= low) & (F.col(us) < high)).coalesce(1).write.mode("append").parquet(folder)
+
+
+def late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Counts per hour under a watermark of an hour. The newer half of the events comes first: the older half is late, and dropped.
 
-    One row: the size at the end, the sample's rows, how many of them are in the window.
+    Windows are put out once the watermark has passed them.
     """
-    from ..operators.maintain import JoinSynopsis
-    from ..plans.spec import JoinPred, QuerySpec, SynopsisSpec
-
-    sc = spark.sparkContext
-    if sc.getCheckpointDir() is None:
-        cut(spark.range(1))
-    folder = f"{sc.getCheckpointDir()}/window-{uuid.uuid4().hex}"
-    us = F.expr("timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01 00:00:00', ts)")
-    events = spark.read.parquet(f"{sf_dir}/events.parquet").select("user_id", us.alias("us"), F.col("event_id").alias("rid"))
+    folder = f"{shared_folder(spark)}/late-{uuid.uuid4().hex}"
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select(F.col("ts").cast("timestamp").alias("ts"), MICROS.alias("us"))
     low, high = events.agg(F.min("us"), F.max("us")).first()
+    mid = low + (high - low) // 2
+    arrivals(events, "us", [(mid, high + 1), (low, mid)], f"{folder}/in")
+    stream = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(f"{folder}/in")
+    counts = stream.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour")).agg(F.count(F.lit(1)).alias("n"))
+    return drain(spark, counts.select(F.unix_micros("window.start").alias("start_us"), "n"), "append")
+
+
+def over_window(spark: SparkSession, sf_dir: str, columns: list[str], joins: list, aliases: list[str], batches: int, window_s: int, m: int):
+    """A synopsis of copies of the events, fed by a stream in time order; rows that leave the window are deletes."""
+    from ..operators.maintain import JoinSynopsis
+    from ..plans.spec import QuerySpec, SynopsisSpec
+
+    folder = f"{shared_folder(spark)}/window-{uuid.uuid4().hex}"
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select(*columns, MICROS.alias("ts_us"), F.col("event_id").alias("rid"))
+    low, high = events.agg(F.min("ts_us"), F.max("ts_us")).first()
     step = (high - low) // batches + 1
-    for i in range(batches):  # a folder of files in the order of their arrival
-        events.where((F.col("us") >= low + i * step) & (F.col("us") < low + (i + 1) * step)).coalesce(1).write.mode("append").parquet(f"{folder}/in")
-    empty = events.limit(0)
-    s = JoinSynopsis(QuerySpec({"e1": empty, "e2": empty}, [JoinPred("e1", "user_id", "=", "e2", "user_id")]), SynopsisSpec("wor", m=m))
+    arrivals(events, "ts_us", [(low + i * step, low + (i + 1) * step) for i in range(batches)], f"{folder}/in")
+    s = JoinSynopsis(QuerySpec(dict.fromkeys(aliases, events.limit(0)), joins), SynopsisSpec("wor", m=m))
 
     def apply(batch: DataFrame, _: int) -> None:
         if batch.isEmpty():
             return
         new = cut(batch)
-        now = new.agg(F.max("us")).first()[0]
-        old = cut(s.index.frames["e1"].where(F.col("us") < now - window_s * 1_000_000))
-        fresh = new.where(F.col("us") >= now - window_s * 1_000_000)
-        s.apply({"e1": fresh, "e2": fresh}, {"e1": old, "e2": old})
+        edge = new.agg(F.max("ts_us")).first()[0] - window_s * 1_000_000
+        old = cut(s.index.frames[aliases[0]].where(F.col("ts_us") < edge))
+        s.apply(dict.fromkeys(aliases, new.where(F.col("ts_us") >= edge)), dict.fromkeys(aliases, old))
 
     run_synopsis(spark, spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(f"{folder}/in"), apply, f"{folder}/state")
-    rows = s.read()
-    edge = high - window_s * 1_000_000
-    alive = rows.where((F.col("e1__us") >= edge) & (F.col("e2__us") >= edge) & (F.col("e1__user_id") == F.col("e2__user_id"))).count()
+    return s, high - window_s * 1_000_000
+
+
+def synopsis_over_window(spark: SparkSession, sf_dir: str, batches: int = 4, window_s: int = 6 * 3600, m: int = 200) -> DataFrame:
+    """A synopsis of a two-copy self-join by user. One row: the size at the end, the sample's rows, how many are in the window."""
+    from ..plans.spec import JoinPred
+
+    s, edge = over_window(spark, sf_dir, ["user_id"], [JoinPred("e1", "user_id", "=", "e2", "user_id")], ["e1", "e2"], batches, window_s, m)
+    alive = s.read().where((F.col("e1__ts_us") >= edge) & (F.col("e2__ts_us") >= edge) & (F.col("e1__user_id") == F.col("e2__user_id"))).count()
     return spark.createDataFrame([(s.size, s.sample.count(), alive)], "join_size long, sampled long, alive long")
+
+
+def band_synopsis(spark: SparkSession, sf_dir: str, batches: int = 3, window_s: int = 6 * 3600, m: int = 200, seconds: int = 300) -> DataFrame:
+    """A synopsis of the three-copy band self-join. One row: the size at the end, the sample's rows, those outside of window or band."""
+    from ..plans.spec import JoinPred
+
+    d = seconds * 1_000_000
+    s, edge = over_window(spark, sf_dir, ["event_id"], [JoinPred("e1", "ts_us", "band", "e2", "ts_us", d), JoinPred("e2", "ts_us", "band", "e3", "ts_us", d)], ["e1", "e2", "e3"], batches, window_s, m)
+    rows = s.read()
+    ok = (F.least("e1__ts_us", "e2__ts_us", "e3__ts_us") >= edge) & (F.abs(F.col("e1__ts_us") - F.col("e2__ts_us")) < d) & (F.abs(F.col("e2__ts_us") - F.col("e3__ts_us")) < d)
+    return spark.createDataFrame([(s.size, rows.count(), rows.where(~ok).count())], "join_size long, sampled long, outside long")
