@@ -113,7 +113,9 @@ def late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     events = spark.read.parquet(f"{sf_dir}/events.parquet").select(F.col("ts").cast("timestamp").alias("ts"), MICROS.alias("us"))
     low, high = events.agg(F.min("us"), F.max("us")).first()
     mid = low + (high - low) // 2
-    arrivals(events, "us", [(mid, high + 1), (low, mid)], f"{folder}/in")
+    last = mid + (high - mid) // 2
+    # a batch is held against the watermark of the one before: two batches of newer events, then the older half
+    arrivals(events, "us", [(mid, last), (last, high + 1), (low, mid)], f"{folder}/in")
     stream = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(f"{folder}/in")
     counts = stream.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour")).agg(F.count(F.lit(1)).alias("n"))
     return drain(spark, counts.select(F.unix_micros("window.start").alias("start_us"), "n"), "append")
@@ -152,7 +154,7 @@ def synopsis_over_window(spark: SparkSession, sf_dir: str, batches: int = 4, win
     return spark.createDataFrame([(s.size, s.sample.count(), alive)], "join_size long, sampled long, alive long")
 
 
-def band_synopsis(spark: SparkSession, sf_dir: str, batches: int = 3, window_s: int = 6 * 3600, m: int = 200, seconds: int = 300) -> DataFrame:
+def band_synopsis(spark: SparkSession, sf_dir: str, batches: int = 2, window_s: int = 6 * 3600, m: int = 200, seconds: int = 300) -> DataFrame:
     """A synopsis of the three-copy band self-join. One row: the size at the end, the sample's rows, those outside of window or band."""
     from ..plans.spec import JoinPred
 
