@@ -1,7 +1,8 @@
 """Headline queries and update batches at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
 
-Arms of an insert batch of WX and WY (50,000 lines of sf0.1, 5,000 of smaller tables): the weight index with and
-without foreign-key contraction, and the symmetric join, which builds every new result.
+Series of WX, WY (batches of 50,000 lines at sf0.1, 5,000 of smaller tables) and WB d = 300 s (a tenth of that in
+events): the weight index with and without foreign-key contraction (its look-ups inside the clock), and the symmetric
+join, which builds every new result. Each batch is followed by a request; a batch of deletes ends the series.
 """
 
 from __future__ import annotations
@@ -16,10 +17,11 @@ from pyspark.sql import functions as F
 
 from joinreservoir import queries as library
 from joinreservoir.operators import baseline
+from joinreservoir.operators.blocks import Scratch
+from joinreservoir.operators.fk_synopsis import FkSynopsis
 from joinreservoir.operators.maintain import JoinSynopsis
 from joinreservoir.operators.prefix import cut
 from joinreservoir.plans import workloads as wl
-from joinreservoir.plans.fk import contract
 from joinreservoir.plans.spec import QuerySpec, SynopsisSpec
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
@@ -27,6 +29,11 @@ CPUS = os.environ.get("BENCH_CPUS", "8")
 HEADLINE = ["wx_size", "wy_size", "wz_size", "wx_fk_size", "wy_fk_size", "wz_fk_size", "wb_d60_size", "wb_d300_size", "wb_d1800_size", "wb_d3600_size", "wi_size", "wz_at", "wb_d300_at", "wx_at", "op_join_band_count", "op_win_prefix_twolevel"]
 
 
+#: Insert batches of each series: 2 unless more are asked for.
+STEPS = int(os.environ.get("BENCH_STEPS", "2"))
+SERIES = [(wl.WX, "lineitem", ["fk", "plain", "symmetric"]), (wl.WY, "lineitem", ["fk", "plain", "symmetric"]), (wl.wb(300), "events", ["plain", "symmetric"])]
+
+
 def at(name: str):
     """Positions of a workload, without an oracle's full join."""
     return library.at_positions(wl.ALL[name], 1000)
@@ -38,41 +45,47 @@ def timed(f):
     return out, round(time.time() - t, 3)
 
 
-def batches(spark: SparkSession, step: int) -> tuple[dict, dict]:
-    """Seconds of an insert batch, a delete batch and a read for each workload and arm, and the counters."""
+def base_bytes(frames: dict, scratch: Scratch) -> int:
+    """The size of the tables' columns that the query uses, each table once."""
+    once = {id(df): df for df in frames.values()}
+    return sum(scratch.bytes(scratch.cut(df)._written_at) for df in once.values())
+
+
+def series(spark: SparkSession, w: wl.Workload, name: str, step: int, steps: int, arms: list[str]) -> tuple[dict, dict]:
+    """Seconds of building, of each insert batch with a request behind it, and of a delete batch; sizes and counters.
+
+    Batches of `step` rows of a table come in the order of a hash; then a fifth of the table's rows at first go.
+    """
     seconds, counts = {}, {}
-    for w in (wl.WX, wl.WY):
-        aliases = [a for a, (t, _, _) in w.aliases.items() if t == "lineitem"]
-        m = SynopsisSpec("wor", m=10_000)
-        for arm in ("fk", "plain"):
-            spec = w.spec(spark, SF) if arm == "plain" else contract(w.spec(spark, SF), w.fks)[0]
-            spec = baseline.with_rids(spec)
-            prefix = {a: "" if arm == "plain" else f"{a}__" for a in aliases}
-            n = spec.tables[aliases[0]].count()
-            hashed = lambda a, seed: F.pmod(F.xxhash64(F.lit(seed), *(f"{prefix[a]}{c}" for c in wl.LINES)), F.lit(1_000_000))  # noqa: E731, B023
-            new = {a: cut(spec.tables[a].where(hashed(a, 0) < int(1e6 * min(0.5, step / n)))) for a in aliases}
-            old = {a: cut(spec.tables[a].where(hashed(a, 0) >= int(1e6 * min(0.5, step / n)))) for a in aliases}
-            gone = {a: cut(old[a].where(hashed(a, 1) < 200_000)) for a in aliases}
-            name = f"{w.name}_weight_index{'_fk' * (arm == 'fk')}"
-            s, seconds[f"{name}_build"] = timed(lambda: JoinSynopsis(QuerySpec({**spec.tables, **old}, spec.joins), m))  # noqa: B023
-            got, seconds[f"{name}_insert"] = timed(lambda: s.apply(inserts=new))  # noqa: B023
-            _, seconds[f"{name}_read"] = timed(lambda: s.read().count())  # noqa: B023
-            counts[name] = {"batch_rows": new[aliases[0]].count(), "new_results": sum(got.values()), "rows_materialised": s.counters["rows_materialised"], "keys_touched": s.counters["keys_touched"], "random_numbers": s.counters["random_numbers"], "messages": len(s.index.sums), "index_rows": sum(d.count() for d in s.index.sums.values())}
-            if arm == "fk":
-                _, seconds[f"{name}_delete"] = timed(lambda: s.apply(deletes=gone))  # noqa: B023
-                counts[name]["redraws"] = s.counters["redraws"]
-
-        def symmetric() -> int:
-            """All new results of the batch, alias by alias, each merged into the least random keys."""
-            total, frames = 0, {**spec.tables, **old}  # noqa: B023
-            for a in aliases:  # noqa: B023
-                rows = cut(baseline.full_join(spec, {**frames, a: new[a]}).select(*(f"{x}__rid" for x in spec.tables), F.rand(1).alias("key")))  # noqa: B023
-                total += rows.count()
-                cut(rows.orderBy("key").limit(10_000))
-                frames[a] = spec.tables[a]  # noqa: B023
-            return total
-
-        counts[f"{w.name}_symmetric_rows"], seconds[f"{w.name}_symmetric_insert"] = timed(symmetric)
+    spec = baseline.with_rids(w.spec(spark, SF))
+    aliases = [a for a, (t, _, _) in w.aliases.items() if t == name]
+    rows = spec.tables[aliases[0]]
+    share = min(0.5 / steps, step / rows.count())
+    hashed = lambda seed: F.pmod(F.xxhash64(F.lit(seed), "rid"), F.lit(1_000_000))
+    new = [cut(rows.where((hashed(0) >= int(1e6 * i * share)) & (hashed(0) < int(1e6 * (i + 1) * share)))) for i in range(steps)]
+    old = cut(rows.where(hashed(0) >= int(1e6 * steps * share)))
+    gone = cut(old.where(hashed(1) < 200_000))
+    first = QuerySpec({**spec.tables, **dict.fromkeys(aliases, old)}, spec.joins)
+    m = SynopsisSpec("wor", m=10_000)
+    for arm in arms:
+        at = f"{w.name}_{arm}"
+        if arm == "symmetric":
+            s, seconds[f"{at}_build"] = timed(lambda: baseline.SymmetricJoin(first, 10_000))
+            base, size = base_bytes(first.tables, s.scratch), s.index_bytes()
+            apply, read, delete = (lambda b: s.insert(dict.fromkeys(aliases, b))), (lambda: s.sample.count()), (lambda: s.delete(dict.fromkeys(aliases, gone)))  # noqa: B023
+        else:
+            s, seconds[f"{at}_build"] = timed(lambda: FkSynopsis(first, w.fks, m) if arm == "fk" else JoinSynopsis(first, m))  # noqa: B023
+            inner = s.synopsis if arm == "fk" else s
+            base, size = base_bytes(first.tables, inner.scratch), inner.index.bytes()
+            apply, read, delete = (lambda b: sum(s.apply(inserts=dict.fromkeys(aliases, b)).values())), (lambda: s.read().count()), (lambda: s.apply(deletes=dict.fromkeys(aliases, gone)))  # noqa: B023
+        counts[at] = {"base_bytes": base, "index_bytes": size, "new_results": []}
+        for i, b in enumerate(new):
+            got, seconds[f"{at}_insert{i + 1}"] = timed(lambda: apply(b))  # noqa: B023
+            _, seconds[f"{at}_request{i + 1}"] = timed(read)
+            counts[at]["new_results"].append(got)
+        _, seconds[f"{at}_delete"] = timed(delete)
+        _, seconds[f"{at}_delete_request"] = timed(read)
+        counts[at] |= {"rows_materialised": s.rows_materialised} if arm == "symmetric" else {k: inner.counters[k] for k in ("rows_materialised", "keys_touched", "vertices_touched", "rows_appended", "random_numbers", "redraws", "redraw_duplicates")}
     return seconds, counts
 
 
@@ -85,8 +98,12 @@ def main() -> None:
         rows, times[name] = timed(lambda run=run: run(spark, SF).collect())
         if name.endswith("_size"):
             sizes[name] = rows[0]["join_size"]
-    seconds, counts = batches(spark, 50_000 if "0.1" in os.path.basename(SF) and "0.01" not in SF else 5_000)
-    times |= seconds
+    step = 50_000 if os.path.basename(SF) == "sf0.1" else 5_000
+    counts = {}
+    for w, name, arms in SERIES:
+        seconds, found = series(spark, w, name, step if name == "lineitem" else step // 10, STEPS, arms)
+        times |= seconds
+        counts |= found
     counts["peak_python_mb"] = resource.getrusage(resource.RUSAGE_SELF).ru_maxrss // 1024
     print(json.dumps({"metric": "join_index_and_update_batches", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sizes": sizes, "counters": counts, "sf": os.path.basename(SF)}))
 

@@ -4,11 +4,12 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..plans.spec import QuerySpec
 from ..plans.tree import condition, root_at
+from .blocks import Scratch
 from .prefix import cut, row_number
 
 
@@ -49,17 +50,31 @@ class SymmetricJoin:
         self.spec, self.m, self.seed = spec, m, seed
         self.hint = "shuffle_hash" if index == "hash" else "merge"
         self.frames = dict(spec.tables)
+        self.scratch = Scratch(next(iter(spec.tables.values())).sparkSession)
         self.rows_materialised = 0
         self.sample = self._merge(None, self._count(full_join(spec, self.frames, self.hint)))
 
     def _count(self, rows: DataFrame) -> DataFrame:
-        rows = cut(rows.withColumn("key", F.rand(self.seed + self.rows_materialised)))
-        self.last = rows.count()
-        self.rows_materialised += self.last
-        return rows
+        """Results with their random keys, to be counted in the pass that takes the least m of them."""
+        self.seen = Observation()
+        return rows.withColumn("key", F.rand(self.seed + self.rows_materialised)).observe(self.seen, F.count(F.lit(1)).alias("n"))
 
     def _merge(self, old: DataFrame | None, new: DataFrame) -> DataFrame:
-        return cut((new if old is None else old.unionByName(new)).orderBy("key").limit(self.m))
+        """The least m keys of old and new, in one pass over the new results; each task keeps m of them."""
+        out = self.scratch.cut((new if old is None else old.unionByName(new)).orderBy("key").limit(self.m))
+        self.last = self.seen.get["n"]
+        self.rows_materialised += self.last
+        return out
+
+    def index_bytes(self) -> int:
+        """The size of conventional indexes on all join columns: sorted (columns, rid) for each end of each edge."""
+        total = 0
+        for e in self.spec.edges:
+            for a in (e.a, e.b):
+                columns = e.columns(a)
+                df = self.scratch.cut(self.frames[a].select(*columns, "rid").sort(*columns))
+                total += self.scratch.bytes(df._written_at)
+        return total
 
     def insert(self, inserts: dict[str, DataFrame]) -> int:
         """Alias by alias, new results with the new contents before and the old ones behind; how many there were."""
@@ -67,8 +82,8 @@ class SymmetricJoin:
         for a in self.spec.tables:
             if a in inserts:
                 new = self._count(full_join(self.spec, {**self.frames, a: inserts[a]}, self.hint))
-                total += self.last
                 self.sample = self._merge(self.sample, new)
+                total += self.last
                 self.frames[a] = cut(self.frames[a].unionByName(inserts[a].select(*self.frames[a].columns)))
         return total
 

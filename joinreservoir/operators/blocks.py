@@ -83,8 +83,9 @@ class Scratch:
                 self.drop(p)
         self.written = self.written[:mark] + [p for p in self.written[mark:] if p in keep]
 
-    def bytes(self) -> int:
-        where = self.spark._jvm.org.apache.hadoop.fs.Path(self.folder)
+    def bytes(self, path: str | None = None) -> int:
+        """The size of a written table, or of all."""
+        where = self.spark._jvm.org.apache.hadoop.fs.Path(path or self.folder)
         files = where.getFileSystem(self.spark._jsc.hadoopConfiguration())
         return files.getContentSummary(where).getLength() if files.exists(where) else 0
 
@@ -382,6 +383,10 @@ class Blocks:
         fresh.rewritten = self.rewritten + fresh.rows_in_base
         self.__dict__.update(fresh.__dict__)
 
+    def bytes(self) -> int:
+        """What base and changes take, written or held."""
+        return sum(map(self.scratch.bytes, self.folders())) + sum(df._arrow.nbytes for df in [self.held, *self.deltas] if df is not None and few(df) is not None)
+
     def folders(self) -> set[str]:
         """The folders that the index reads."""
         return {self.path, *(getattr(d, "_written_at", None) for d in self.deltas)} - {None}

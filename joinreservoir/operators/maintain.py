@@ -166,6 +166,11 @@ class LiveIndex(JoinIndex):
         for q, d in told:
             self._tell(p, q, d)
 
+    def bytes(self) -> int:
+        """The size of all aggregate indexes; a base that two share counts once."""
+        bases = {id(b.held) if b.path is None else b.path: b for b in [*self._blocks.values(), *self._tuples.values()]}
+        return sum(b.bytes() for b in bases.values())
+
     def written(self) -> set[str]:
         """The folders that the index still reads."""
         out = {p for written in self.pending.values() for p in written}

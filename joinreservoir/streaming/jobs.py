@@ -95,7 +95,7 @@ def run_synopsis(spark: SparkSession, stream: DataFrame, apply: Callable[[DataFr
     stream.writeStream.option("checkpointLocation", checkpoint).trigger(availableNow=True).foreachBatch(apply).start().awaitTermination()
 
 
-MICROS = F.expr("timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01 00:00:00', ts)")
+MICROS = "timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01 00:00:00', ts)"
 
 
 def arrivals(events: DataFrame, us: str, bounds: list[tuple[int, int]], folder: str) -> None:
@@ -110,7 +110,7 @@ def late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     Windows are put out once the watermark has passed them.
     """
     folder = f"{shared_folder(spark)}/late-{uuid.uuid4().hex}"
-    events = spark.read.parquet(f"{sf_dir}/events.parquet").select(F.col("ts").cast("timestamp").alias("ts"), MICROS.alias("us"))
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select(F.col("ts").cast("timestamp").alias("ts"), F.expr(MICROS).alias("us"))
     low, high = events.agg(F.min("us"), F.max("us")).first()
     mid = low + (high - low) // 2
     last = mid + (high - mid) // 2
@@ -127,7 +127,7 @@ def over_window(spark: SparkSession, sf_dir: str, columns: list[str], joins: lis
     from ..plans.spec import QuerySpec, SynopsisSpec
 
     folder = f"{shared_folder(spark)}/window-{uuid.uuid4().hex}"
-    events = spark.read.parquet(f"{sf_dir}/events.parquet").select(*columns, MICROS.alias("ts_us"), F.col("event_id").alias("rid"))
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select(*columns, F.expr(MICROS).alias("ts_us"), F.col("event_id").alias("rid"))
     low, high = events.agg(F.min("ts_us"), F.max("ts_us")).first()
     step = (high - low) // batches + 1
     arrivals(events, "ts_us", [(low + i * step, low + (i + 1) * step) for i in range(batches)], f"{folder}/in")
