@@ -1,8 +1,8 @@
 """Headline queries and update batches at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
 
 Series of WX, WY (batches of 50,000 lines at sf0.1, 5,000 of smaller tables) and WB d = 300 s (a tenth of that in
-events): the weight index with and without foreign-key contraction (its look-ups inside the clock), and the symmetric
-join, which builds every new result. Each batch is followed by a request; a batch of deletes ends the series.
+events, for the weight index alone: the band join is a nested loop there): the weight index with and without
+foreign-key contraction (its look-ups inside the clock), and the symmetric join, which builds every new result. Each batch is followed by a request; a batch of deletes ends the series.
 """
 
 from __future__ import annotations
@@ -29,9 +29,9 @@ CPUS = os.environ.get("BENCH_CPUS", "8")
 HEADLINE = ["wx_size", "wy_size", "wz_size", "wx_fk_size", "wy_fk_size", "wz_fk_size", "wb_d60_size", "wb_d300_size", "wb_d1800_size", "wb_d3600_size", "wi_size", "wz_at", "wb_d300_at", "wx_at", "op_join_band_count", "op_win_prefix_twolevel"]
 
 
-#: Insert batches of each series: 2 unless more are asked for.
-STEPS = int(os.environ.get("BENCH_STEPS", "2"))
-SERIES = [(wl.WX, "lineitem", ["fk", "plain", "symmetric"]), (wl.WY, "lineitem", ["fk", "plain", "symmetric"]), (wl.wb(300), "events", ["plain", "symmetric"])]
+#: Insert batches of each series: 1 unless more are asked for.
+STEPS = int(os.environ.get("BENCH_STEPS", "1"))
+SERIES = [(wl.WX, "lineitem", ["fk", "plain", "symmetric"]), (wl.WY, "lineitem", ["fk", "plain", "symmetric"]), (wl.wb(300), "events", ["plain"])]
 
 
 def at(name: str):
