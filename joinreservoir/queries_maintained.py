@@ -5,6 +5,7 @@ LIBRARY: name -> (query, DuckDB SQL).
 
 from __future__ import annotations
 
+import re
 import uuid
 from dataclasses import replace
 
@@ -63,7 +64,9 @@ def updated(w: wl.Workload, name: str, make):
         s.apply(inserts=dict.fromkeys(aliases, new))
         s.apply(deletes=dict.fromkeys(aliases, cut(rows.where(last))))
         got = cut(s.read())
-        dead = got.where(" OR ".join(f"({last.replace(x, f'{a}__{x}') if x in last else last})" for a in aliases for x in [last.split(" ")[0].strip("(")])).count() if name != "lineitem" else got.where(" OR ".join(f"({a}__l_orderkey + {a}__l_partkey) % 9 = 4" for a in aliases)).count()
+        in_alias = lambda a: re.sub(r"\b([a-z]+_(?:orderkey|partkey|custkey|id))\b", rf"{a}__\1", last)
+        kept = [a for a in aliases if all(x in got.columns for x in re.findall(r"\w+__\w+", in_alias(a)))]
+        dead = got.where(" OR ".join(f"({in_alias(a)})" for a in kept)).count()
         return one_row(spark, join_size=s.size, sampled=got.count(), dead=dead, wrong=broken(w.spec(spark, sf_dir), got))
 
     return run
@@ -256,5 +259,8 @@ def symmetric_after_deletes(spark: SparkSession, sf_dir: str) -> DataFrame:
 # streams
 
 _HOUR = 3_600_000_000
-query("st_watermark_late", f"WITH e AS (SELECT epoch_us(ts) AS us FROM events), m AS (SELECT min(us) + (max(us) - min(us)) // 2 AS mid, max(us) AS last FROM e) SELECT us // {_HOUR} * {_HOUR} AS start_us, count(*) AS n FROM e, m WHERE us >= mid GROUP BY ALL HAVING us // {_HOUR} * {_HOUR} + {_HOUR} <= any_value(last) // 1000 * 1000 - {_HOUR}".replace("GROUP BY ALL HAVING us // 3600000000 * 3600000000", "GROUP BY 1 HAVING start_us"))(jobs.late_rows)
+_LATE = f"""WITH e AS (SELECT epoch_us(ts) AS us FROM events), m AS (SELECT min(us) + (max(us) - min(us)) // 2 AS mid, max(us) AS last FROM e)
+SELECT us // {_HOUR} * {_HOUR} AS start_us, count(*) AS n FROM e, m WHERE us >= mid GROUP BY 1
+HAVING start_us + {_HOUR} <= any_value(last) // 1000 * 1000 - {_HOUR}"""
+query("st_watermark_late", _LATE)(jobs.late_rows)
 query("st_synopsis", f"SELECT join_size, least(join_size, 200) AS sampled, CAST(0 AS BIGINT) AS outside FROM ({replace(wl.wb(300), aliases={a: (t, cols, 'epoch_us(ts) >= (SELECT max(epoch_us(ts)) FROM events) - 21600000000') for a, (t, cols, _) in wl.wb(300).aliases.items()}).size_sql()})")(jobs.band_synopsis)
