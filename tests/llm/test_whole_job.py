@@ -97,6 +97,9 @@ def test_licenses_finds_a_template_with_any_allowed_words_changed():
             assert shared, (name, text)
             if len(change) == 1:
                 found = {index.names[x[1]]: x[2] for x in licenses.scan([f"before it {text} after it"], index)}
+                if index.marked[index.names.index(name)][min(change)]:
+                    assert name not in found, (name, text, found)  # without a word that identifies it
+                    continue
                 # another template may cover more of the same words
                 assert found and max(found.values()) >= (n - 1) / n - 1e-9, (name, text, found)
     for text, name in (("Released under an MIT License.", "MIT-notice"), ("Licensed under the Apache Licence, Version 2.0.", "Apache-2.0-notice")):
