@@ -60,6 +60,12 @@ class SavedIndex(LiveIndex):
     def __init__(self, spec: QuerySpec, saved: dict[str, DataFrame], kind: str, root: str, consolidate: bool):
         self.saved = saved
         super().__init__(spec, kind, root, consolidate)
+        for c, p in self.kept:
+            if f"index_{c}_{p or ''}" in saved:
+                self.blocks(c, p)
+        for c in spec.tables:
+            if f"tuples_{c}" in saved:
+                self.tuples(c)
         self.saved = {}
 
     def blocks(self, c: str, p: str | None) -> Blocks:
